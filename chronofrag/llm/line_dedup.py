@@ -53,13 +53,14 @@ def _hashed(docs: DataFrame, min_chars: int) -> DataFrame:
 def dropped_lines(docs: DataFrame, min_chars: int = MIN_CHARS, min_docs: int = MIN_DOCS) -> DataFrame:
     """id, th and the sorted array ``gone`` of positions for every document that loses lines."""
     lines = store(_hashed(docs.select("doc_id", "text"), min_chars), "line-keys")
-    shared = (
+    shared = store(
         lines.select("h1", "h2", "id")
         .distinct()
         .groupBy("h1", "h2")
         .agg(F.count(F.lit(1)).alias("docs"), F.max("id").alias("keeper"))
         .where(F.col("docs") >= min_docs)
-        .select("h1", "h2", "keeper")
+        .select("h1", "h2", "keeper"),
+        "line-shared",
     )
     gone = lines.join(shared, ["h1", "h2"]).where(F.col("id") != F.col("keeper"))
     return gone.groupBy("id", "th").agg(F.array_sort(F.collect_set("pos")).alias("gone"))
