@@ -214,7 +214,7 @@ def _small(run):
 workload("baseline_nested_loop_w01_five_suppliers", W01, ONE, "x.supp", run=_small(baselines.nested_loop))
 workload("baseline_single_w01_five_suppliers", W01, ONE, "x.supp", run=_small(lambda r, c: baselines.single_processor(r, c, [])))
 workload("stream_unsorted_hold_w01", W01, SHARED, "x.supp", run=lambda r, c: sweep.unsorted_join(r, c, "hold"))
-workload("stream_sweep_w01", W01, SHARED, "x.supp", run=lambda r, c: sweep.sweep_join(r, c, equal_width(15, R.DAY_NOW), [SUPP]))
+workload("stream_sweep_w01", W01, SHARED, "x.supp", run=lambda r, c: sweep.sweep_join(r, c, equal_width(4, R.DAY_NOW), [SUPP]))
 
 
 def _checkpointed(rels, conj):
