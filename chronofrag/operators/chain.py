@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from ..plans.classify import touching
 from ..plans.closure import close
-from ..plans.predicates import Conj, Equal, column_name
+from ..plans.predicates import ZERO, Compare, Conj, Diff, Equal, Residual, column_name
 from ..sources.fragments import Bounds, equal_width, split_current
 from ..sources.relations import TemporalRelation
 from .execute import Rels, now_of, run_plan, plan_join, temporal_join
@@ -60,8 +60,6 @@ def chain_join(rels: Rels, conj: Conj, bounds: Bounds | None = None, n: int = 15
 
 def _moved(atom, done: set[str], anchor: str):
     """An atom over the intermediate operand ``l`` in place of the ones it holds."""
-    from ..plans.predicates import Compare, Diff, Residual
-
     def key(k):
         return k if k[0] not in done else ("l", k[1])
 
@@ -69,7 +67,7 @@ def _moved(atom, done: set[str], anchor: str):
         held = {k[0] for k in (atom.u, atom.v) if k[0] in done}
         if held <= {anchor}:
             return Diff(key(atom.u), key(atom.v), atom.c)
-        return Residual(_residual(atom), tuple(sorted({x if x not in done else "l" for x in atom.aliases()})))
+        return Residual(_residual(atom, done), tuple(sorted({x if x not in done else "l" for x in atom.aliases()})))
     if isinstance(atom, Equal):
         a, x = ("l", column_name(atom.a, atom.x)) if atom.a in done else (atom.a, atom.x)
         b, y = ("l", column_name(atom.b, atom.y)) if atom.b in done else (atom.b, atom.y)
@@ -83,10 +81,12 @@ def _moved(atom, done: set[str], anchor: str):
     return Residual(text, tuple(sorted({x if x not in done else "l" for x in atom.over})))
 
 
-def _residual(atom) -> str:
-    from ..plans.predicates import ZERO
+def _residual(atom: Diff, done: set[str]) -> str:
+    def term(k):
+        if k == ZERO:
+            return "0"
+        return "{l}." + column_name(*k) if k[0] in done else "{" + k[0] + "}." + k[1]
 
-    term = lambda k: "0" if k == ZERO else "{l}." + f"{k[0]}_{k[1]}"
     return f"{term(atom.u)} - {term(atom.v)} <= {atom.c}"
 
 
