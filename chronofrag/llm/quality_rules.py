@@ -24,7 +24,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import free_name, let, store, windows, word_hashes, words
+from .common import BLANKS, free_name, let, store, windows, word_hashes, words
 
 SYMBOLS = r"[#*$%&|<>]"
 REPEAT_WIDTH = 5
@@ -78,29 +78,32 @@ def _covered(hashes: Column) -> Column:
 
 
 def measured(df: DataFrame, text: str = "text") -> DataFrame:
-    """``df`` with the six counts of each whole text, all as long."""
+    """``df`` with the six counts of each whole text, all as long.
+
+    The counts of words are one expression that binds its parts, so that no
+    part is computed again for each word wherever Catalyst moves it.
+    """
     t = F.coalesce(F.col(text), F.lit(""))
-    df = df.withColumns(
-        {
-            "__w": words(F.col(text)),
-            "__l": F.filter(F.split(t, "\n"), lambda x: F.length(F.btrim(x, F.lit(" \t\n\x0b\x0c\r"))) > 0),
-            "n_symbols": F.regexp_count(t, F.lit(SYMBOLS)).cast("bigint"),
-        }
-    )
-    df = df.withColumn("__h", word_hashes(F.col("__w")))
-    df = df.withColumn("__x", windows(F.col("__h"), F.size("__h"), REPEAT_WIDTH))
-    df = df.withColumns(
-        {
-            "n_words": F.size("__w").cast("bigint"),
-            "word_chars": F.length(F.array_join("__w", "")).cast("bigint"),
-            "n_lines": F.size("__l").cast("bigint"),
-            "n_dup_lines": (F.size("__l") - F.size(F.array_distinct("__l"))).cast("bigint"),
-            "n_repeat_words": F.when(
-                F.size(F.array_distinct("__x")) < F.size("__x"), _covered(F.col("__x"))
-            ).otherwise(F.lit(0).cast("bigint")),
-        }
-    )
-    return df.drop("__w", "__l", "__h", "__x")
+
+    def of_windows(w: Column, x: Column) -> Column:
+        again = F.when(F.size(F.array_distinct(x)) < F.size(x), _covered(x)).otherwise(F.lit(0).cast("bigint"))
+        return F.struct(
+            F.size(w).cast("bigint").alias("n_words"), F.length(F.array_join(w, "")).cast("bigint").alias("word_chars"), again.alias("n_repeat_words")
+        )
+
+    def of_words(w: Column) -> Column:
+        return let(word_hashes(w), lambda h: let(windows(h, F.size(h), REPEAT_WIDTH), lambda x: of_windows(w, x)))
+
+    def of_lines(lines: Column) -> Column:
+        n = F.size(lines).cast("bigint")
+        return F.struct(n.alias("n_lines"), (n - F.size(F.array_distinct(lines))).alias("n_dup_lines"))
+
+    worded = F.filter(F.split(t, "\n"), lambda x: F.length(F.btrim(x, F.lit(BLANKS))) > 0)
+    m, n = free_name(df, "word_counts"), free_name(df, "line_counts")
+    df = df.withColumns({m: let(words(F.col(text)), of_words), n: let(worded, of_lines), "n_symbols": F.regexp_count(t, F.lit(SYMBOLS)).cast("bigint")})
+    return df.withColumns(
+        {c: F.col(f"{m}.{c}") for c in ("n_words", "word_chars", "n_repeat_words")} | {c: F.col(f"{n}.{c}") for c in ("n_lines", "n_dup_lines")}
+    ).drop(m, n)
 
 
 def base_failed() -> Column:
@@ -217,8 +220,8 @@ def filter_quality(docs: DataFrame, min_group: int = MIN_GROUP) -> DataFrame:
     """
     pick = [c for c in docs.columns]
     bare = docs.select("lang", "source", "text")
-    features = measured(bare).drop("text")
-    bounds = store(fences(store(sketches(features), "quality-sketches"), min_group), "quality-fences")
+    features = store(measured(bare).drop("text"), "quality-features")
+    bounds = store(fences(sketches(features), min_group), "quality-fences")
     work = {c: free_name(docs, f"keep_{c}") for c in pick if c in {*BASE, "n_lines", "base_failed", "kept"}}
     held = docs.withColumnsRenamed(work)
     kept = judge(measured(held), bounds).where("kept")
