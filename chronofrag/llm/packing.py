@@ -31,6 +31,7 @@ import base64
 import bisect
 import re
 import zlib
+from array import array
 from collections.abc import Iterator
 from functools import lru_cache
 
@@ -46,7 +47,7 @@ from .common import store
 CAPACITY = 1024
 END_ID = 2
 #: Distinct words whose ids one worker remembers.
-REMEMBERED = 300_000
+REMEMBERED = 500_000
 #: Pieces of one length and salt, about.
 RANK_ROWS = 50_000
 
@@ -62,32 +63,53 @@ PIECE = T.StructType(
 IDS = T.StructField("ids", T.ArrayType(T.IntegerType()))
 
 
+#: Blank characters other than space and line feed.
+OTHER_BLANKS = [chr(c) for c in range(0x3001) if chr(c).isspace() and chr(c) not in " \n"]
+ASCII_BLANKS = [c for c in OTHER_BLANKS if c.isascii()]
+CUT = "\0"
+
+
 class WordIds(dict):
-    """From a word with its leading space to its ids as little-endian bytes.
+    """From a word, with its leading space if it has one, to its ids as little-endian bytes.
 
-    A byte-level BPE never joins bytes across a space that has non-blank
-    neighbours, so ids of a text are those of its words in a row.
+    A byte-level BPE joins no bytes across a space or line feed that stands
+    between two non-blank characters, nor across a letter and a full stop or
+    comma, so ids of a text are those of its pieces in a row.
     """
 
+    #: Where a text with runs of blanks may be cut.
+    cut = re.compile(r"(?<=\S)(?= \S)")
+
     def __init__(self, encoding) -> None:
         super().__init__()
         self.encoding = encoding
 
     def __missing__(self, word: str) -> bytes:
-        ids = np.asarray(self.encoding.encode(word, allowed_special="all"), dtype="<u4").tobytes()
+        if word[-1:] in (".", ",") and word[-2:-1].isalpha():
+            ids = self[word[:-1]] + self[word[-1]]
+        elif "<|" in word:
+            ids = array("I", self.encoding.encode(word, allowed_special="all")).tobytes()
+        else:
+            ids = array("I", self.encoding.encode_ordinary(word)).tobytes()
         if len(self) < REMEMBERED and len(word) < 64:
             self[word] = ids
         return ids
 
-    #: A space next to another blank stays inside its piece.
-    odd = re.compile(r"\s \S|\S \s|\s \s|^ | $")
-    cut = re.compile(r"(?<=\S)(?= \S)")
-
     def of(self, text: str) -> bytes:
-        if self.odd.search(text):
-            return b"".join(map(self.__getitem__, self.cut.split(text)))
-        first, *rest = text.split(" ")
-        return self[first] + b"".join([self[" " + w] for w in rest])
+        if self._plain(text):
+            pieces = text.replace(" ", CUT + " ").replace("\n", CUT + "\n" + CUT).split(CUT)
+        else:
+            pieces = self.cut.split(text)
+        return b"".join(map(self.__getitem__, pieces))
+
+    @staticmethod
+    def _plain(text: str) -> bool:
+        """Only single spaces and line feeds, each between non-blank characters."""
+        if not text or text[0] in " \n" or text[-1] in " \n":
+            return False
+        if any(x in text for x in ("  ", " \n", "\n ", "\n\n", CUT)):
+            return False
+        return not any(c in text for c in (ASCII_BLANKS if text.isascii() else OTHER_BLANKS))
 
 
 @lru_cache(maxsize=2)
