@@ -93,31 +93,51 @@ class Scanner:
             self.keys[size] = (np.take_along_axis(least, order, 0), np.asarray(members)[order])
         self.widest = 2 * max(self.groups)
 
-    def scan(self, sequence: np.ndarray) -> dict[int, tuple[int, int, int]]:
-        """For each template found: most shingles in one window, first and last matching shingle there."""
-        found: dict[int, tuple[int, int, int]] = {}
-        for at in range(0, len(sequence), PART):
-            self._part(sequence[at : at + PART + self.widest], at, found)
+    def scan(self, values: np.ndarray, offsets: np.ndarray) -> list[dict[int, tuple[int, int, int]]]:
+        """For each text and template found: most shingles in one window, first and last matching shingle there.
+
+        Texts are cut into overlapping parts; parts are taken together until they fill a chunk.
+        """
+        found: list[dict[int, tuple[int, int, int]]] = [{} for _ in range(len(offsets) - 1)]
+        chunk: list[tuple[int, int, np.ndarray]] = []
+        held = 0
+        for i, (low, high) in enumerate(zip(offsets[:-1], offsets[1:], strict=True)):
+            for at in range(0, high - low, PART):
+                part = values[low + at : min(low + at + PART + self.widest, high)]
+                chunk.append((i, at, part))
+                held += len(part)
+                if held >= PART:
+                    self._chunk(chunk, found)
+                    chunk, held = [], 0
+        if chunk:
+            self._chunk(chunk, found)
         return found
 
-    def _part(self, part: np.ndarray, base: int, found: dict[int, tuple[int, int, int]]) -> None:
-        every = _coordinates(part)
+    def _chunk(self, parts: list[tuple[int, int, np.ndarray]], found: list[dict[int, tuple[int, int, int]]]) -> None:
+        every = _coordinates(np.concatenate([x for _, _, x in parts]))
+        lengths = np.array([len(x) for _, _, x in parts])
+        begin = np.cumsum(lengths) - lengths
         for size, (values, owners) in self.keys.items():
             block = size // 2
-            starts = np.arange(0, len(part), block)
+            counts = -(-lengths // block)
+            part_of = np.repeat(np.arange(len(parts)), counts)
+            starts = begin[part_of] + (np.arange(counts.sum()) - np.repeat(np.cumsum(counts) - counts, counts)) * block
             least = np.minimum.reduceat(every, starts, axis=0)
             window = least.copy()
             for step in (1, 2):
-                np.minimum(window[:-step], least[step:], out=window[:-step])
+                rows = np.flatnonzero(part_of[step:] == part_of[:-step])
+                window[rows] = np.minimum(window[rows], least[rows + step])
             seen: set[tuple[int, int]] = set()
             for band in range(BANDS):
                 column = values[:, band]
                 low = np.searchsorted(column, window[:, band], "left")
-                high = np.searchsorted(column, window[:, band], "right")
-                for w in np.flatnonzero(high > low):
-                    seen.update((int(w), int(k)) for k in owners[low[w] : high[w], band])
+                for w in np.flatnonzero(column[np.minimum(low, len(column) - 1)] == window[:, band]):
+                    high = np.searchsorted(column, window[w, band], "right")
+                    seen.update((int(w), int(k)) for k in owners[low[w] : high, band])
             for w, k in sorted(seen):
-                self._verify(part[starts[w] : starts[w] + 3 * block], base + int(starts[w]), k, found)
+                i, at, part = parts[part_of[w]]
+                local = int(starts[w] - begin[part_of[w]])
+                self._verify(part[local : local + 3 * block], at + local, k, found[i])
 
     def _verify(self, window: np.ndarray, at: int, k: int, found: dict[int, tuple[int, int, int]]) -> None:
         hits = np.flatnonzero(np.isin(window, self.sets[k]))
@@ -141,10 +161,8 @@ def scan_licenses(docs: DataFrame, templates: dict[str, list[str]] = TEMPLATES,
     def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             values, offsets = _lists(batch.column(1))
-            rows = []
-            for i, doc_id in enumerate(batch.column(0).to_pylist()):
-                found = scanner.scan(values[offsets[i] : offsets[i + 1]])
-                rows += [(doc_id, k, n, a, b + WIDTH - 1) for k, (n, a, b) in sorted(found.items())]
+            every = zip(batch.column(0).to_pylist(), scanner.scan(values, offsets), strict=True)
+            rows = [(doc_id, k, n, a, b + WIDTH - 1) for doc_id, found in every for k, (n, a, b) in sorted(found.items())]
             columns = zip(*rows, strict=True) if rows else [[]] * len(fields)
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, fields.values(), strict=True)], names=list(fields))
 
