@@ -146,7 +146,7 @@ def _block_links(percent: int):
         group = rows["root"].to_numpy().copy()
         same = key[1] == key[2]
         found = []
-        for i in range(len(rows) - 1):
+        for i in range(len(rows)):
             if not same and side[i] != key[1]:
                 continue
             others = np.arange(i + 1, len(rows)) if same else np.flatnonzero(side == key[2])
