@@ -6,7 +6,8 @@ renderer walks the tree without recursion: blocks are separated by the larger
 of their margins, inline text is collapsed, preformatted text kept, list items
 get bullets or numbers and are indented, and the cells of a table are laid out
 in aligned columns. Elements that are never shown, or hidden by attribute or
-inline style, are left out with all they hold.
+inline style, are left out with all they hold. Of a drawing its texts are shown;
+form fields show their text and all their options.
 
 Defined results: a null or empty page has an empty text; broken markup never
 fails: unknown tags are inline, open elements end with the page, stray end tags
@@ -29,9 +30,13 @@ from pyspark.sql.functions import arrow_udf
 _names = lambda text: frozenset(text.split())
 #: Element kinds of HTML.
 VOID = _names("area base br col embed hr img input link meta param source track wbr")
-UNSEEN = _names("head script style template noscript title meta link iframe object svg canvas audio video select datalist textarea dialog")
+UNSEEN = _names("head script style template noscript title meta link iframe object canvas audio video datalist")
+#: Parts of a drawing that are not drawn where they stand.
+UNDRAWN = _names("desc metadata defs symbol clippath mask pattern marker")
+#: Inline elements with a box of their own, so their text doesn't join its neighbours.
+BOXES = _names("option textarea")
 BLOCK = _names(
-    "address article aside blockquote body center dd details div dl dt fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 header hgroup hr html legend "
+    "address article aside blockquote body center dd details dialog div dl dt fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 header hgroup hr html legend "
     "li main menu nav ol p pre search section summary table ul caption tr td th thead tbody tfoot"
 )
 SPACED = _names("p h1 h2 h3 h4 h5 h6 ul ol dl blockquote pre table figure menu hr")
@@ -50,20 +55,38 @@ IMPLIED = {
     "tbody": (_names("thead tbody tfoot tr td th caption"), _names("table")),
     "tfoot": (_names("thead tbody tfoot tr td th caption"), _names("table")),
     "body": (_names("head"), frozenset()),
+    "option": (_names("option"), _names("select datalist")),
+    "optgroup": (_names("option optgroup"), _names("select datalist")),
 }
 P_BORDER = _names("table td th caption button object")
 TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<(?:!|\?)[^>]*(?:>|\Z)|<(/?)([A-Za-z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)(?:>|\Z)", re.S)
-HIDDEN = re.compile(r"""(?:^|[\s"'/])hidden(?=[\s=/>]|$)|style\s*=\s*(?:"[^"]*|'[^']*|[^\s>]*)(?:display\s*:\s*none|visibility\s*:\s*(?:hidden|collapse))""", re.I)
-HIDDEN_INPUT = re.compile(r"""type\s*=\s*["']?hidden""", re.I)
-ATTRIBUTE = re.compile(r"""([^\s=/"']+)\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s"'>]+))""")
+ATTRIBUTE = re.compile(r"""(=?[^\s=/>]+)(?:\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s>"'][^\s>]*)))?""")
+MAY_HIDE = re.compile("hidden|style", re.I)
+STYLE = re.compile(r"(?:^|;)\s*(display|visibility)\s*:\s*([a-z-]+)\s*(!\s*important)?\s*(?=;|$)", re.I)
+CSS_COMMENT = re.compile(r"/\*.*?(?:\*/|\Z)", re.S)
 SPACE = re.compile(r"[ \t\n\r\f]+")
 
 
+def _attributes(text: str) -> dict[str, str]:
+    """Values by name; the first of a name counts, one without a value has an empty one."""
+    out: dict[str, str] = {}
+    for name, *values in ATTRIBUTE.findall(text):
+        out.setdefault(name.lower(), entities.unescape("".join(values)))
+    return out
+
+
 def _attribute(text: str, name: str) -> str | None:
-    for key, *values in ATTRIBUTE.findall(text):
-        if key.lower() == name:
-            return entities.unescape(next((v for v in values if v), ""))
-    return None
+    return _attributes(text).get(name)
+
+
+def _style(text: str) -> dict[str, str]:
+    """Display and visibility as an inline style sets them: the last one counts, important ones first."""
+    out: dict[str, tuple[bool, str]] = {}
+    for name, value, important in STYLE.findall(CSS_COMMENT.sub("", text)):
+        name = name.lower()
+        if important or not out.get(name, (False, ""))[0]:
+            out[name] = bool(important), value.lower()
+    return {k: v for k, (_, v) in out.items()}
 
 
 class Node:
@@ -117,9 +140,10 @@ def tree(page: str) -> Node:
             close(*IMPLIED[name])
         node = Node(name, rest)
         open_[-1].children.append(node)
-        if name in RAW:
+        if name in RAW and not (rest.rstrip().endswith("/") and any(x.name == "svg" for x in open_)):
             stop = re.compile(rf"</{name}\s*>", re.I).search(page, at)
-            node.children.append(page[at : stop.start() if stop else len(page)])
+            text = page[at : stop.start() if stop else len(page)]
+            node.children.append(entities.unescape(text.removeprefix("\r").removeprefix("\n")) if name == "textarea" else text)
             at = stop.end() if stop else len(page)
         elif name not in VOID and not rest.rstrip().endswith("/"):
             open_.append(node)
@@ -129,27 +153,43 @@ def tree(page: str) -> Node:
 
 
 def seen(node: Node) -> bool:
-    if node.name in UNSEEN or node.name == "input" and HIDDEN_INPUT.search(node.attributes):
+    if node.name in UNSEEN:
+        return False
+    if node.name != "dialog" and not (node.attributes and MAY_HIDE.search(node.attributes)):
+        return True
+    attributes = _attributes(node.attributes)
+    style = _style(attributes.get("style", ""))
+    if style.get("visibility") in ("hidden", "collapse") or attributes.get("hidden", "").lower() == "until-found":
         return False
-    return not (node.attributes and HIDDEN.search(node.attributes))
+    if "display" in style:  # goes before what the browser's own sheet says
+        return style["display"] != "none"
+    return "hidden" not in attributes and (node.name != "dialog" or "open" in attributes)
 
 
 def events(root: Node) -> Iterator[tuple[str, Node | str]]:
     """Visible texts, and starts and ends of visible elements, in page order."""
-    stack: list[tuple[Node, Iterator]] = [(root, iter(root.children))]
+    # the last field: "svg" in a drawing, "text" in a text of one
+    stack: list[tuple[Node, Iterator, str]] = [(root, iter(root.children), "")]
     while stack:
-        node, rest = stack[-1]
+        node, rest, where = stack[-1]
         for child in rest:
             if isinstance(child, str):
-                yield "text", child
-            elif seen(child):
+                if where != "svg":
+                    yield "text", child
+            elif seen(child) and not (where and child.name in UNDRAWN):
+                inner = "svg" if child.name == "svg" else where
+                if where == "svg" and child.name in ("text", "foreignobject"):
+                    yield "text", " "
+                    inner = "text" if child.name == "text" else ""
                 yield "start", child
-                stack.append((child, iter(child.children)))
+                stack.append((child, iter(child.children), inner))
                 break
         else:
             stack.pop()
             if stack:
                 yield "end", node
+                if where != "svg" and stack[-1][2] == "svg":
+                    yield "text", " "
 
 
 class Flow:
@@ -223,6 +263,13 @@ def render(page: str) -> str:
             continue
         if name == "img" and start and (alt := _attribute(node.attributes, "alt")):
             flow.write(alt, False)
+        if name in BOXES:
+            flow.write(" ", False)
+            kept += (1 if start else -1) * (name == "textarea")
+        if name == "option" and start and not any(node.children) and (label := _attribute(node.attributes, "label")):
+            flow.write(label, False)
+        if name == "optgroup" and start and (label := _attribute(node.attributes, "label")):
+            flow.write(f" {label} ", False)
         if name not in BLOCK:
             continue
         if name in ("td", "th") and tables:
