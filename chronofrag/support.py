@@ -349,7 +349,15 @@ class SweepPairs:
 
 @query(f"""WITH {SL}, {LH} SELECT count(*)::BIGINT AS n FROM sup_lead x, line_hold y WHERE x.supp = y.supp AND x.ts < y.te AND y.ts < x.te AND x.supp <= 5""")
 def op_sweep_pairs_udtf(spark, sf_dir):
-    rels = {"x": R.sup_lead(spark, sf_dir).where("supp <= 5"), "y": R.line_hold(spark, sf_dir).where("supp <= 5")}
+    return _swept_pairs(spark, {"x": R.sup_lead(spark, sf_dir).where("supp <= 5"), "y": R.line_hold(spark, sf_dir).where("supp <= 5")})
+
+
+@query(f"""WITH {SL}, {LH} SELECT count(*)::BIGINT AS n FROM sup_lead x, line_hold y WHERE x.supp = y.supp AND x.ts < y.te AND y.ts < x.te""")
+def op_sweep_pairs_udtf_whole(spark, sf_dir):
+    return _swept_pairs(spark, {"x": R.sup_lead(spark, sf_dir), "y": R.line_hold(spark, sf_dir)})
+
+
+def _swept_pairs(spark, rels):
     plan = plan_join(rels, Conj.of(algebra.intersect(), Equal("x", "supp", "y", "supp")))
     sides = [plan.fragment_of(a).select("pid", "supp", "ts", "te", F.lit(k).alias("side"), F.xxhash64(*rels[a].row_id).alias("no")) for k, a in enumerate(rels)]
     sides[0].union(sides[1]).createOrReplaceTempView("chronofrag_sides")

@@ -100,7 +100,9 @@ PATTERN3 = Conj.of(
     algebra.clique(["x", "y", "z"]), Compare("x", "event_type", "=", "purchase"), Compare("y", "event_type", "=", "error"),
     Compare("z", "event_type", "=", "signup"), (X.ts >= 10 * 86_400_000_000), (X.ts < 12 * 86_400_000_000),
 )
+WHOLE3 = PATTERN3.without(*(X.ts >= 10 * 86_400_000_000), *(X.ts < 12 * 86_400_000_000))
 workload("w11b_three_way_pattern", {a: "event_hist" for a in "xyz"}, PATTERN3, run=lambda r, c: temporal_join(r, c, n=240))
+workload("w11b_three_way_pattern_whole", {a: "event_hist" for a in "xyz"}, WHOLE3, "x.user_id", run=lambda r, c: temporal_join(r, c, n=240))
 
 
 @query(f"WITH {R.SQL['order_hist']} SELECT cust, order_id, ts, te FROM order_hist WHERE ts <= 1000 AND te > 1000")
@@ -168,6 +170,26 @@ def join_intersection(spark, sf_dir):
     return out.groupBy("ts", "te").agg(F.count(F.lit(1)).alias("n"))
 
 
+_PART = "count(*)::BIGINT AS n, sum(least(x.te, y.te) - greatest(x.ts, y.ts))::BIGINT AS shared, sum(least(x.te, y.te))::BIGINT AS ends"
+
+
+def _parts(out: DataFrame, key: str) -> DataFrame:
+    """Results, shared ticks and ends of the results' own lifespans for each key."""
+    return out.groupBy(key).agg(F.count(F.lit(1)).alias("n"), F.sum(F.col("te") - F.col("ts")).cast("bigint").alias("shared"), F.sum("te").cast("bigint").alias("ends"))
+
+
+@query(f"WITH {R.SQL['sup_lead']}, {R.SQL['line_hold']} SELECT x.supp AS x_supp, {_PART} FROM sup_lead x, line_hold y WHERE {SHARED.to_sql()} GROUP BY 1")
+def join_natural_time_whole(spark, sf_dir):
+    r = rels_of(spark, sf_dir, W01)
+    return _parts(algebra.natural_time_join(r["x"], r["y"], [("supp", "supp")]), "x_supp")
+
+
+@query(f"WITH {R.SQL['order_hist']}, {R.SQL['line_hold']} SELECT greatest(x.ts, y.ts) AS ts, {_PART} FROM order_hist x, line_hold y WHERE {URGENT.to_sql()} GROUP BY 1")
+def join_intersection_whole(spark, sf_dir):
+    r = rels_of(spark, sf_dir, HISTORY)
+    return _parts(algebra.intersection_join(r["x"], r["y"], where=URGENT.atoms), "ts")
+
+
 for _mode, _test in (("any", "ts < 1030 AND te > 1000"), ("throughout", "ts <= 1000 AND te >= 1030")):
     register(
         f"join_during_{_mode}",
@@ -213,6 +235,8 @@ def _small(run):
 
 workload("baseline_nested_loop_w01_five_suppliers", W01, ONE, "x.supp", run=_small(baselines.nested_loop))
 workload("baseline_single_w01_five_suppliers", W01, ONE, "x.supp", run=_small(lambda r, c: baselines.single_processor(r, c, [])))
+workload("baseline_nested_loop_w01", W01, SHARED, "x.supp", run=baselines.nested_loop)
+workload("baseline_single_w01", W01, SHARED, "x.supp", run=lambda r, c: baselines.single_processor(r, c, []))
 workload("stream_unsorted_hold_w01", W01, SHARED, "x.supp", run=lambda r, c: sweep.unsorted_join(r, c, "hold"))
 workload("stream_sweep_w01", W01, SHARED, "x.supp", run=lambda r, c: sweep.sweep_join(r, c, equal_width(4, R.DAY_NOW), [SUPP]))
 
