@@ -52,10 +52,17 @@ TEMPLATES = {
         "This work is licensed under the GNU General Public License, version 3",
         "under the terms of the GNU General Public License as published by the Free Software Foundation, either version 3 of the License, or any later version",
     ],
-    "GPL-2.0": ["under the terms of the GNU General Public License version 2 as published by the Free Software Foundation"],
+    "GPL-2.0": [
+        "under the terms of the GNU General Public License version 2 as published by the Free Software Foundation",
+        "GNU General Public License as published by the Free Software Foundation; either version 2 of the License, or (at your option) any later version",
+    ],
+    "LGPL-2.1": ["GNU Lesser General Public License as published by the Free Software Foundation; either version 2.1 of the License, or (at your option) any later version"],
     "LGPL-3.0": ["under the terms of the GNU Lesser General Public License as published by the Free Software Foundation, either version 3 of the License"],
     "AGPL-3.0": ["under the terms of the GNU Affero General Public License as published by the Free Software Foundation, either version 3 of the License"],
     "BSD-3-Clause": ["Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met"],
+    "BSD-2-Clause": ["Licensed under the BSD 2-Clause License", "Licensed under the Simplified BSD License"],
+    "ISC": ["Permission to use, copy, modify, and/or distribute this software for any purpose with or without fee is hereby granted, provided that the above copyright notice"],
+    "EPL-2.0": ["This program and the accompanying materials are made available under the terms of the Eclipse Public License 2.0"],
     "MPL-2.0": ["This Source Code Form is subject to the terms of the Mozilla Public License, v. 2.0"],
     "CC-BY-4.0": ["Licensed under CC BY 4.0", "This work is licensed under a Creative Commons Attribution 4.0 International License"],
     "CC-BY-SA-4.0": ["Licensed under CC BY-SA 4.0", "This work is licensed under a Creative Commons Attribution-ShareAlike 4.0 International License"],
@@ -83,9 +90,12 @@ class Scanner:
         if any(len(x) == 0 for x in self.sets):
             raise ValueError(f"a template needs at least {WIDTH} words")
         self.percent = percent
+        #: Where a template's shingles stand in it.
+        self.order = [{int(h): n for n, h in enumerate(x)} for x in templates]
         self.groups: dict[int, list[int]] = {}
         for k, x in enumerate(templates):
             self.groups.setdefault(max(2, 1 << (len(x) - 1).bit_length()), []).append(k)
+        self.width = {k: 3 * (size // 2) for size, members in self.groups.items() for k in members}
         self.keys = {}
         for size, members in self.groups.items():
             least = np.stack([_coordinates(self.sets[k]).min(axis=0) for k in members])
@@ -93,12 +103,12 @@ class Scanner:
             self.keys[size] = (np.take_along_axis(least, order, 0), np.asarray(members)[order])
         self.widest = 2 * max(self.groups)
 
-    def scan(self, values: np.ndarray, offsets: np.ndarray) -> list[dict[int, tuple[int, int, int]]]:
-        """For each text and template found: most shingles in one window, first and last matching shingle there.
+    def scan(self, values: np.ndarray, offsets: np.ndarray) -> list[dict[int, list[tuple[int, int, int]]]]:
+        """For each text and template found: its places in order, each as distinct shingles, first and last one.
 
         Texts are cut into overlapping parts; parts are taken together until they fill a chunk.
         """
-        found: list[dict[int, tuple[int, int, int]]] = [{} for _ in range(len(offsets) - 1)]
+        found: list[dict[int, dict[int, int]]] = [{} for _ in range(len(offsets) - 1)]
         chunk: list[tuple[int, int, np.ndarray]] = []
         held = 0
         for i, (low, high) in enumerate(zip(offsets[:-1], offsets[1:], strict=True)):
@@ -111,9 +121,9 @@ class Scanner:
                     chunk, held = [], 0
         if chunk:
             self._chunk(chunk, found)
-        return found
+        return [{k: self._places(k, hits) for k, hits in of.items()} for of in found]
 
-    def _chunk(self, parts: list[tuple[int, int, np.ndarray]], found: list[dict[int, tuple[int, int, int]]]) -> None:
+    def _chunk(self, parts: list[tuple[int, int, np.ndarray]], found: list[dict[int, dict[int, int]]]) -> None:
         every = _coordinates(np.concatenate([x for _, _, x in parts]))
         lengths = np.array([len(x) for _, _, x in parts])
         begin = np.cumsum(lengths) - lengths
@@ -139,17 +149,43 @@ class Scanner:
                 local = int(starts[w] - begin[part_of[w]])
                 self._verify(part[local : local + 3 * block], at + local, k, found[i])
 
-    def _verify(self, window: np.ndarray, at: int, k: int, found: dict[int, tuple[int, int, int]]) -> None:
+    def _verify(self, window: np.ndarray, at: int, k: int, found: dict[int, dict[int, int]]) -> None:
+        """Keep the matching shingles of a window that holds enough of a template, by place."""
         hits = np.flatnonzero(np.isin(window, self.sets[k]))
-        shared = len(np.unique(window[hits]))
-        if 100 * shared >= self.percent * len(self.sets[k]) and shared > found.get(k, (0,))[0]:
-            found[k] = (shared, at + int(hits[0]), at + int(hits[-1]))
+        if 100 * len(np.unique(window[hits])) >= self.percent * len(self.sets[k]):
+            found.setdefault(k, {}).update(zip((at + hits).tolist(), window[hits].tolist(), strict=True))
+
+    def _places(self, k: int, hits: dict[int, int]) -> list[tuple[int, int, int]]:
+        """Disjoint matches from left to right: the shortest that ends first, and what goes on in the template's order."""
+        size, order = len(self.sets[k]), self.order[k]
+        need = -(-self.percent * size // 100)
+        width = self.width[k]
+        at = sorted(hits)
+        names = [hits[x] for x in at]
+        out: list[tuple[int, int, int]] = []
+        held: dict[int, int] = {}
+        low = r = 0
+        while r < len(at):
+            held[names[r]] = held.get(names[r], 0) + 1
+            while at[r] - at[low] >= width or len(held) >= need and held[names[low]] > 1:
+                held[names[low]] -= 1
+                if not held[names[low]]:
+                    del held[names[low]]
+                low += 1
+            if len(held) >= need:
+                while r + 1 < len(at) and names[r + 1] not in held and order[names[r + 1]] > order[names[r]] and at[r + 1] - at[low] < width:
+                    r += 1
+                    held[names[r]] = 1
+                out.append((len(held), at[low], at[r]))
+                held, low = {}, r + 1
+            r += 1
+        return out
 
 
 def scan_licenses(docs: DataFrame, templates: dict[str, list[str]] = TEMPLATES, percent: int = PERCENT) -> DataFrame:
     """doc_id, license, template, n_template, n_found, first_word, last_word: a row for each match.
 
-    Words are counted from 0; the span is that of the best window's matching shingles.
+    Words are counted from 0; the span is that of the match's shingles. Matches of one template don't overlap.
     """
     spark = docs.sparkSession
     names = [(name, text) for name, texts in templates.items() for text in texts]
@@ -162,7 +198,7 @@ def scan_licenses(docs: DataFrame, templates: dict[str, list[str]] = TEMPLATES,
         for batch in batches:
             values, offsets = _lists(batch.column(1))
             every = zip(batch.column(0).to_pylist(), scanner.scan(values, offsets), strict=True)
-            rows = [(doc_id, k, n, a, b + WIDTH - 1) for doc_id, found in every for k, (n, a, b) in sorted(found.items())]
+            rows = [(doc_id, k, n, a, b + WIDTH - 1) for doc_id, found in every for k, places in sorted(found.items()) for n, a, b in places]
             columns = zip(*rows, strict=True) if rows else [[]] * len(fields)
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, fields.values(), strict=True)], names=list(fields))
 
