@@ -2,22 +2,38 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import BinaryType, StringType
 
-from ..plans.predicates import Conj, Equal, column_name
+from ..plans.predicates import Conj, Equal, column_name, quoted
 from .execute import Rels, _prefixed, plan_join, run_plan
 
-#: Rows that are sent to every executor at most.
-BROADCAST_ROWS = 2_000_000
+#: Bytes of values that are sent to every executor at most.
+BROADCAST_BYTES = 512 << 20
+
+
+class TooLarge(ValueError):
+    """An operand can't be sent to all processors."""
+
+
+def size_of(df: DataFrame) -> int:
+    """Bytes of a relation's values: strings and binary as counted, the rest by their kind's width. One pass."""
+    wide = [f.name for f in df.schema.fields if isinstance(f.dataType, (StringType, BinaryType))]
+    fixed = 16 * len(df.columns)
+    one = reduce(lambda a, b: a + b, [F.coalesce(F.octet_length(quoted(c)), F.lit(0)) for c in wide], F.lit(fixed))
+    return df.agg(F.sum(one.cast("bigint"))).first()[0] or 0
 
 
-def full_replication(rels: Rels, conj: Conj, smaller: str, rows: int | None = None) -> DataFrame:
-    """The smaller relation goes to all processors in full, if its counted rows allow it."""
+def full_replication(rels: Rels, conj: Conj, smaller: str, most: int = BROADCAST_BYTES) -> DataFrame:
+    """The smaller relation goes to all processors in full; it is counted first, and refused beyond ``most`` bytes."""
     (a, x), (b, y) = sorted(rels.items(), key=lambda r: r[0] == smaller)
-    rows = y.df.count() if rows is None else rows
-    right = _prefixed(y.df, b)
-    return _prefixed(x.df, a).join(F.broadcast(right) if rows <= BROADCAST_ROWS else right, conj.to_column())
+    size = size_of(y.df)
+    if size > most:
+        raise TooLarge(f"{b} has {size} bytes of values, {most} are sent to all processors at most")
+    return _prefixed(x.df, a).join(F.broadcast(_prefixed(y.df, b)), conj.to_column())
 
 
 def hash_join(rels: Rels, conj: Conj, hint: str = "shuffle_hash") -> DataFrame:
@@ -38,19 +54,19 @@ def round_robin(rels: Rels, conj: Conj, n: int) -> DataFrame:
     The turn is a hash of the whole row, so a retried task deals alike.
     """
     (a, x), (b, y) = rels.items()
-    left = _prefixed(x.df, a).withColumn("_f", F.pmod(F.xxhash64(*[column_name(a, c) for c in x.columns]), F.lit(n)).cast("int"))
-    right = _prefixed(y.df, b).withColumn("_f", F.explode(F.sequence(F.lit(0), F.lit(n - 1))))
-    return left.join(right, (left["_f"] == right["_f"]) & conj.to_column()).drop("_f")
+    left = _prefixed(x.df, a).withColumn("turn", F.pmod(F.xxhash64(*[quoted(column_name(a, c)) for c in x.columns]), F.lit(n)).cast("int"))
+    right = _prefixed(y.df, b).withColumn("turn", F.explode(F.sequence(F.lit(0), F.lit(n - 1))))
+    return left.join(right, (left["turn"] == right["turn"]) & conj.to_column()).drop("turn")
 
 
 def matrix(rels: Rels, conj: Conj, rows: int, columns: int) -> DataFrame:
     """A grid of cells for conditions without equality: x takes a row of cells, y a column."""
     (a, x), (b, y) = rels.items()
-    salt = lambda name, df, n: F.pmod(F.xxhash64(*[column_name(name, c) for c in df.columns]), F.lit(n)).cast("int")
-    left = _prefixed(x.df, a).withColumns({"_r": salt(a, x.df, rows)}).withColumn("_c", F.explode(F.sequence(F.lit(0), F.lit(columns - 1))))
-    right = _prefixed(y.df, b).withColumns({"_d": salt(b, y.df, columns)}).withColumn("_s", F.explode(F.sequence(F.lit(0), F.lit(rows - 1))))
-    on = (left["_r"] == right["_s"]) & (left["_c"] == right["_d"])
-    return left.join(right, on & conj.to_column()).drop("_r", "_c", "_d", "_s")
+    salt = lambda name, df, n: F.pmod(F.xxhash64(*[quoted(column_name(name, c)) for c in df.columns]), F.lit(n)).cast("int")
+    left = _prefixed(x.df, a).withColumns({"row": salt(a, x.df, rows)}).withColumn("column", F.explode(F.sequence(F.lit(0), F.lit(columns - 1))))
+    right = _prefixed(y.df, b).withColumns({"column2": salt(b, y.df, columns)}).withColumn("row2", F.explode(F.sequence(F.lit(0), F.lit(rows - 1))))
+    on = (left["row"] == right["row2"]) & (left["column"] == right["column2"])
+    return left.join(right, on & conj.to_column()).drop("row", "column", "column2", "row2")
 
 
 def nested_loop(rels: Rels, conj: Conj) -> DataFrame:

@@ -9,10 +9,10 @@ from pyspark.sql import functions as F
 
 from ..plans.classify import touching
 from ..plans.closure import close
-from ..plans.predicates import ZERO, Compare, Conj, Diff, Equal, Residual, column_name
+from ..plans.predicates import ZERO, Compare, Conj, Diff, Equal, Residual, column_name, filled, quoted
 from ..sources.fragments import Bounds, equal_width, split_current
 from ..sources.relations import TemporalRelation
-from .execute import Rels, now_of, run_plan, plan_join, temporal_join
+from .execute import Rels, _prefixed, clear_names, empty_join, fresh_names, now_of, plan_join, run_plan, temporal_join
 
 
 def chain_order(rels: Rels, conj: Conj) -> list[tuple[str, str | None]]:
@@ -30,64 +30,62 @@ def chain_order(rels: Rels, conj: Conj) -> list[tuple[str, str | None]]:
     return order
 
 
-def chain_join(rels: Rels, conj: Conj, bounds: Bounds | None = None, n: int = 15, **_) -> DataFrame:
+def chain_join(rels: Rels, conj: Conj, bounds: Bounds | None = None, n: int = 15, layout: dict[str, str] | None = None, **options) -> DataFrame:
     """Contract the join graph edge by edge.
 
     A step joins what is there with one more operand by fragments of the edge's
     own two lifespans: the earlier operand's timestamps stand for the whole
-    intermediate row. All atoms are applied as soon as their operands are there.
+    intermediate row, and so does its layout. All atoms are applied as soon as
+    their operands are there. ``options`` are those of ``plan_join``, for every step.
     """
+    clear_names(rels)
     now = now_of(rels)
     bounds = bounds or equal_width(n, now)
+    layout = layout or {}
     order = chain_order(rels, conj)
+    held = fresh_names(rels, "l")[0]
     first = order[0][0]
     done = [first]
-    out = rels[first].df.select(*[F.col(c).alias(column_name(first, c)) for c in rels[first].columns])
+    out = _prefixed(rels[first].df, first)
     for alias, anchor in order[1:]:
         ids = tuple(column_name(a, c) for a in done for c in rels[a].row_id)
         whole = out.withColumns({"ts": F.col(column_name(anchor, "ts")), "te": F.col(column_name(anchor, "te"))})
-        pair = {"l": TemporalRelation(whole, ids, now), alias: rels[alias]}
+        pair = {held: TemporalRelation(whole, ids, now), alias: rels[alias]}
         known = conj.within([*done, alias]).without(*conj.within(done).atoms)
-        renamed = Conj(tuple(_moved(a, set(done), anchor) for a in known.atoms))
-        plan = plan_join(pair, renamed, bounds, level="local")
-        joined = run_plan(plan).drop("pid", "l_ts", "l_te")
+        renamed = Conj(tuple(_moved(a, set(done), anchor, held) for a in known.atoms))
+        plan = plan_join(pair, renamed, bounds, {held: layout.get(anchor, "ts"), alias: layout.get(alias, "ts")}, **({"level": "local"} | options))
+        joined = empty_join(pair) if plan.parts.join is None else run_plan(plan).drop("pid")
         done.append(alias)
-        own = [column_name(alias, c) for c in rels[alias].columns]
-        out = joined.select(*[F.col(f"l_{c}").alias(c) for c in out.columns], *own)
+        own = [F.col(quoted(column_name(alias, c))) for c in rels[alias].columns]
+        out = joined.select(*[F.col(quoted(column_name(held, c))).alias(c) for c in out.columns], *own)
         out = out.where(conj.within(done).to_column())
     return out
 
 
-def _moved(atom, done: set[str], anchor: str):
-    """An atom over the intermediate operand ``l`` in place of the ones it holds."""
-    def key(k):
-        return k if k[0] not in done else ("l", k[1])
+def _moved(atom, done: set[str], anchor: str, held: str):
+    """An atom over the intermediate operand ``held`` in place of the ones it has."""
+
+    def place(alias: str, name: str) -> tuple[str, str]:
+        return (held, column_name(alias, name)) if alias in done else (alias, name)
+
+    def over(aliases) -> tuple[str, ...]:
+        return tuple(sorted({held if x in done else x for x in aliases}))
 
     if isinstance(atom, Diff):
-        held = {k[0] for k in (atom.u, atom.v) if k[0] in done}
-        if held <= {anchor}:
-            return Diff(key(atom.u), key(atom.v), atom.c)
-        return Residual(_residual(atom, done), tuple(sorted({x if x not in done else "l" for x in atom.aliases()})))
+        if {k[0] for k in (atom.u, atom.v) if k[0] in done} <= {anchor}:
+            u, v = ((held, k[1]) if k[0] in done else k for k in (atom.u, atom.v))
+            return Diff(u, v, atom.c)
+        u, v = ("0" if k == ZERO else _hole(*place(*k)) for k in (atom.u, atom.v))
+        return Residual(f"{u} - {v} <= {atom.c}", over(atom.aliases()))
     if isinstance(atom, Equal):
-        a, x = ("l", column_name(atom.a, atom.x)) if atom.a in done else (atom.a, atom.x)
-        b, y = ("l", column_name(atom.b, atom.y)) if atom.b in done else (atom.b, atom.y)
-        return Equal(a, x, b, y)
+        return Equal(*place(atom.a, atom.x), *place(atom.b, atom.y))
     if isinstance(atom, Compare):
-        return atom if atom.a not in done else Compare("l", column_name(atom.a, atom.x), atom.op, atom.value)
-    text = atom.sql
-    for a in atom.over:
-        if a in done:
-            text = text.replace("{" + a + "}.", "{l}." + a + "_")
-    return Residual(text, tuple(sorted({x if x not in done else "l" for x in atom.over})))
-
+        return Compare(*place(atom.a, atom.x), atom.op, atom.value)
+    return Residual(filled(atom, lambda a, c: _hole(*place(a, c))), over(atom.over))
 
-def _residual(atom: Diff, done: set[str]) -> str:
-    def term(k):
-        if k == ZERO:
-            return "0"
-        return "{l}." + column_name(*k) if k[0] in done else "{" + k[0] + "}." + k[1]
 
-    return f"{term(atom.u)} - {term(atom.v)} <= {atom.c}"
+def _hole(alias: str, name: str) -> str:
+    return "{" + alias + "}." + quoted(name)
 
 
 def hybrid_join(rels: Rels, conj: Conj, split: list[str], **options) -> DataFrame:

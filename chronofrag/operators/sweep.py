@@ -4,16 +4,18 @@ from __future__ import annotations
 
 from collections.abc import Callable, Iterable, Iterator
 from dataclasses import dataclass, replace
+from functools import reduce
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from ..plans.predicates import Conj, Equal
+from ..plans.predicates import ZERO, Conj, Diff, Equal, column_name, quoted
 from ..sources.fragments import Bounds
 from ..sources.relations import TemporalRelation
-from .execute import Rels, _prefixed, now_of, plan_join, temporal_join
+from .execute import Rels, now_of, plan_join, temporal_join
+from .replicate import qualified, state_info
 
 
 @dataclass
@@ -46,21 +48,31 @@ def intersecting(tagged: Iterable[tuple[int, int, int, int]]) -> Iterator[tuple[
     return StreamProcessor(step).run(tagged)
 
 
-def _swept(x: pd.DataFrame, y: pd.DataFrame, a: str, b: str) -> pd.DataFrame:
-    """Intersecting pairs of two sorted frames; the inner side is cut by binary search, never all pairs."""
+def _swept(x: pd.DataFrame, y: pd.DataFrame, a: str, b: str, most: int = 500_000) -> Iterator[pd.DataFrame]:
+    """Intersecting pairs of two frames, about ``most`` at a time; the inner side is cut by binary search, never all pairs."""
     x, y = x.sort_values(f"{a}_ts", kind="stable"), y.sort_values(f"{b}_ts", kind="stable")
-    parts = []
     # each result is found from the tuple that starts first (ties: x)
     for p, q, ps, pe, qs, side in ((x, y, f"{a}_ts", f"{a}_te", f"{b}_ts", "left"), (y, x, f"{b}_ts", f"{b}_te", f"{a}_ts", "right")):
         starts = q[qs].to_numpy()
         low = np.searchsorted(starts, p[ps].to_numpy(), side)
-        high = np.searchsorted(starts, p[pe].to_numpy(), "left")
-        many = np.maximum(high - low, 0)
-        i = np.repeat(np.arange(len(p)), many)
-        j = np.arange(many.sum()) - np.repeat(np.cumsum(many) - many, many) + np.repeat(low, many)
-        left, right = (p.iloc[i], q.iloc[j]) if p is x else (q.iloc[j], p.iloc[i])
-        parts.append(pd.concat([left.reset_index(drop=True), right.reset_index(drop=True)], axis=1))
-    return pd.concat(parts, ignore_index=True)
+        many = np.maximum(np.searchsorted(starts, p[pe].to_numpy(), "left") - low, 0)
+        done = np.cumsum(many)
+        at = 0
+        while at < len(p):
+            end = max(at + 1, int(np.searchsorted(done, (done[at - 1] if at else 0) + most, "right")))
+            some = many[at:end]
+            i = np.repeat(np.arange(at, end), some)
+            j = np.arange(some.sum()) - np.repeat(np.cumsum(some) - some, some) + np.repeat(low[at:end], some)
+            left, right = (p.iloc[i], q.iloc[j]) if p is x else (q.iloc[j], p.iloc[i])
+            yield pd.concat([left.reset_index(drop=True), right.reset_index(drop=True)], axis=1)
+            at = end
+
+
+def _meets(rows: pd.DataFrame, conj: Conj) -> np.ndarray:
+    """Which pairs meet the time atoms and the equalities; the rest of the condition is left to the plan."""
+    at = lambda k: 0 if k == ZERO else rows[column_name(*k)].to_numpy()
+    tests = [at(d.u) - at(d.v) <= d.c for d in conj.kind(Diff)] + [at((e.a, e.x)) == at((e.b, e.y)) for e in conj.kind(Equal)]
+    return reduce(lambda p, q: p & q, tests, np.ones(len(rows), bool))
 
 
 def sweep_join(rels: Rels, conj: Conj, bounds: Bounds | None, on: list[Equal] = (), **options) -> DataFrame:
@@ -73,15 +85,17 @@ def sweep_join(rels: Rels, conj: Conj, bounds: Bounds | None, on: list[Equal] =
     plan = plan_join(rels, conj, bounds, n=1, **options) if bounds is None else plan_join(rels, conj, bounds, **options)
     pieces = {}
     for alias in rels:
-        rows = _prefixed(plan.fragment_of(alias), alias)
-        keys = [F.col(f"{alias}_{e.x if e.a == alias else e.y}").alias(f"_k{i}") for i, e in enumerate(on)]
+        rows = plan.fragment_of(alias).drop("foreign")
+        keys = [F.col(quoted(column_name(alias, e.x if e.a == alias else e.y))).alias(f"key{i}") for i, e in enumerate(on)]
         pieces[alias] = rows.select("*", *keys)
-    names = ["pid", *[f"_k{i}" for i in range(len(on))]]
+    names = ["pid", *[f"key{i}" for i in range(len(on))]]
     keep = [c for p in pieces.values() for c in p.columns if c not in names]
     kinds = {f.name: f.dataType for p in pieces.values() for f in p.schema.fields} | {"pid": pieces[a].schema["pid"].dataType}
 
     def sweep(left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
-        return _swept(left, right.drop(columns=names), a, b)[["pid", *keep]]
+        """Pairs are made in pieces and kept only if they meet the condition."""
+        kept = [piece.loc[_meets(piece, conj), ["pid", *keep]] for piece in _swept(left, right.drop(columns=names), a, b)]
+        return pd.concat(kept, ignore_index=True) if kept else left.merge(right, on=names).iloc[:0][["pid", *keep]]
 
     schema = ", ".join(f"`{c}` {kinds[c].simpleString()}" for c in ["pid", *keep])
     left, right = pieces[a].groupBy(*names), pieces[b].groupBy(*names)
@@ -158,18 +172,50 @@ def workspace_peak(rel: TemporalRelation, bounds: Bounds) -> DataFrame:
 
 @dataclass(frozen=True)
 class Checkpoint:
-    """A query's state at tick ``at``: per operand the tuples alive there that a later result may need."""
+    """A query's state at tick ``at``: per operand the tuples alive there that a later result may need, and
+    the pointer into its stream, that is the start from which it has not been read yet."""
 
     at: int
     state: dict[str, DataFrame]
+    pointers: dict[str, int]
 
 
-def checkpoint_at(rels: Rels, conj: Conj, t: int) -> Checkpoint:
+def _alive(rows: dict[str, DataFrame], rels: Rels, conj: Conj, t: int) -> Checkpoint:
     plan = plan_join(rels, conj, n=1)
-    from .replicate import qualified
+    alive = {a: qualified(df, plan.predicates[a]).where((F.col("ts") < t) & (F.col("te") >= t)) for a, df in rows.items()}
+    return Checkpoint(t, alive, dict.fromkeys(rels, t))
+
+
+def checkpoint_at(rels: Rels, conj: Conj, t: int) -> Checkpoint:
+    return _alive({a: r.df for a, r in rels.items()}, rels, conj, t)
+
+
+def _read_on(check: Checkpoint, rels: Rels, end: int) -> dict[str, DataFrame]:
+    """The state and the tuples from the pointers up to ``end``; the bounds reach the scan as filters."""
+    return {a: check.state[a].select(*r.columns).union(r.df.where((F.col("ts") >= check.pointers[a]) & (F.col("ts") < end))) for a, r in rels.items()}
 
-    alive = {a: qualified(r.df, plan.predicates[a]).where((F.col("ts") < t) & (F.col("te") >= t)) for a, r in rels.items()}
-    return Checkpoint(t, alive)
+
+def advance(check: Checkpoint, rels: Rels, conj: Conj, t: int) -> Checkpoint:
+    """The checkpoint at a later tick, from this one and the tuples in between only."""
+    if t < check.at:
+        raise ValueError(f"{t} is before the checkpoint at {check.at}")
+    return _alive(_read_on(check, rels, t), rels, conj, t)
+
+
+def save_checkpoint(check: Checkpoint, path: str) -> str:
+    """State as Parquet, a folder for each operand; the pointers are written last, so a checkpoint with pointers is whole."""
+    spark = next(iter(check.state.values())).sparkSession
+    for a, rows in check.state.items():
+        rows.write.mode("overwrite").parquet(f"{path}/state/{a}")
+    pointers = spark.createDataFrame([(check.at, a, p) for a, p in check.pointers.items()], "at bigint, alias string, pointer bigint")
+    pointers.coalesce(1).write.mode("overwrite").json(f"{path}/pointers")
+    return path
+
+
+def load_checkpoint(spark: SparkSession, path: str) -> Checkpoint:
+    """Read again; one row for each operand reaches the driver."""
+    rows = spark.read.schema("at bigint, alias string, pointer bigint").json(f"{path}/pointers").collect()
+    return Checkpoint(rows[0]["at"], {r["alias"]: spark.read.parquet(f"{path}/state/{r['alias']}") for r in rows}, {r["alias"]: r["pointer"] for r in rows})
 
 
 def run_until(rels: Rels, conj: Conj, t: int) -> DataFrame:
@@ -181,15 +227,13 @@ def run_until(rels: Rels, conj: Conj, t: int) -> DataFrame:
 def resume(check: Checkpoint, rels: Rels, conj: Conj, upto: int | None = None) -> DataFrame:
     """Results from the checkpoint on: a function of its state and of later tuples only."""
     end = now_of(rels) if upto is None else upto
-    both = {a: replace(r, df=check.state[a].union(r.df.where((F.col("ts") >= check.at) & (F.col("ts") < end)))) for a, r in rels.items()}
+    both = {a: replace(rels[a], df=df) for a, df in _read_on(check, rels, end).items()}
     out = temporal_join(both, conj)
     return out.where(F.greatest(*[F.col(f"{a}_ts") for a in rels]) >= check.at)
 
 
 def boundary_checkpoints(rels: Rels, conj: Conj, bounds: Bounds) -> dict[str, DataFrame]:
     """All partitions' checkpoints at once: the state information of every boundary."""
-    from .replicate import state_info
-
     plan = plan_join(rels, conj, bounds)
     return {a: state_info(r.df, bounds, "ts", plan.predicates[a]) for a, r in rels.items()}
 

@@ -9,8 +9,11 @@ Time atoms all have one form, ``u - v <= c`` over whole ticks, where ``u`` or
 
 from __future__ import annotations
 
-from collections.abc import Iterable
+import operator as op
+import re
+from collections.abc import Callable, Iterable
 from dataclasses import dataclass, field
+from datetime import date, datetime
 from functools import reduce
 from types import SimpleNamespace
 
@@ -96,13 +99,20 @@ class Equal:
 
 @dataclass(frozen=True)
 class Compare:
-    """A value column against a constant: op is one of = <> < <= > >=."""
+    """A value column against a constant: op is one of = <> < <= > >=.
+
+    ``= None`` and ``<> None`` ask for null and for anything else.
+    """
 
     a: str
     x: str
     op: str
     value: object
 
+    def __post_init__(self) -> None:
+        if self.op not in ("=", "<>") + (() if self.value is None else ("<", "<=", ">", ">=")):
+            raise ValueError(f"{self.op} doesn't compare with {self.value!r}")
+
     def aliases(self) -> set[str]:
         return {self.a}
 
@@ -126,25 +136,118 @@ def column_name(alias: str, name: str) -> str:
     return f"{alias}_{name}"
 
 
-def _term(key: tuple[str, str], sep: str) -> str:
-    return "0" if key == ZERO else f"{key[0]}{sep}{key[1]}"
+def quoted(name: str, mark: str = "`") -> str:
+    return mark + name.replace(mark, mark * 2) + mark
+
+
+#: A quoted piece of SQL, or a column with its alias in braces.
+_HOLE = re.compile(r"""'(?:[^'\\]|''|\\.)*'|"(?:[^"]|"")*"|`(?:[^`]|``)*`|\{(\w+)\}\.(\w+|`(?:[^`]|``)*`)""")
+
+
+def filled(atom: Residual, name: Callable[[str, str], str]) -> str:
+    """The residual's SQL with ``name(alias, column)`` for its columns; literals stay as they are."""
+
+    def put(m: re.Match) -> str:
+        if m[1] is None or m[1] not in atom.over:
+            return m[0]
+        return name(m[1], m[2][1:-1].replace("``", "`") if m[2].startswith("`") else m[2])
+
+    return _HOLE.sub(put, atom.sql)
+
+
+def _literal(value: object) -> str:
+    if value is None:
+        return "NULL"
+    if isinstance(value, bool):
+        return "TRUE" if value else "FALSE"
+    if isinstance(value, str):
+        return "'" + value.replace("'", "''") + "'"
+    if isinstance(value, datetime):
+        return f"TIMESTAMP '{value}'"
+    if isinstance(value, date):
+        return f"DATE '{value}'"
+    return str(value)
+
+
+def _plain(name: str) -> str:
+    return name if re.fullmatch(r"[A-Za-z_]\w*", name) else quoted(name, '"')
+
+
+def dotted(alias: str, name: str) -> str:
+    return f"{alias}.{_plain(name)}"
+
+
+def own(alias: str, name: str) -> str:
+    """A column of one relation, without its alias."""
+    return _plain(name)
+
+
+def _shifted(term: str, c: int) -> str:
+    return term + (f" + {c}" if c > 0 else f" - {-c}" if c else "")
+
+
+def opposite(atom: Diff) -> Diff:
+    """The atom that makes an equality of this one."""
+    return Diff(atom.v, atom.u, -atom.c)
+
+
+def merged(atoms: Iterable[Atom]) -> list[Atom | tuple[Diff, Diff]]:
+    """The atoms, with each pair that means ``u = v + c`` as one."""
+    left, out = list(dict.fromkeys(atoms)), []
+    while left:
+        a = left.pop(0)
+        twin = opposite(a) if isinstance(a, Diff) and ZERO not in (a.u, a.v) else None
+        if twin in left:
+            left.remove(twin)
+            out.append((a, twin))
+        else:
+            out.append(a)
+    return out
+
+
+def atom_sql(atom: Atom | tuple[Diff, Diff], name: Callable[[str, str], str] = dotted) -> str:
+    """Standard SQL; ``name(alias, column)`` says how a column is written."""
+    if isinstance(atom, tuple):
+        d = atom[0]
+        return f"{name(*d.u)} = {_shifted(name(*d.v), d.c)}"
+    if isinstance(atom, Diff):
+        if atom.u == ZERO:
+            return f"{name(*atom.v)} >= {-atom.c}"
+        return f"{name(*atom.u)} <= {atom.c if atom.v == ZERO else _shifted(name(*atom.v), atom.c)}"
+    if isinstance(atom, Equal):
+        return f"{name(atom.a, atom.x)} = {name(atom.b, atom.y)}"
+    if isinstance(atom, Compare):
+        if atom.value is None:
+            return f"{name(atom.a, atom.x)} IS {'NOT ' if atom.op == '<>' else ''}NULL"
+        return f"{name(atom.a, atom.x)} {atom.op} {_literal(atom.value)}"
+    return filled(atom, name)
+
+
+_OPS = {"=": op.eq, "<>": op.ne, "<": op.lt, "<=": op.le, ">": op.gt, ">=": op.ge}
+
+
+def atom_column(atom: Atom | tuple[Diff, Diff], name: Callable[[str, str], str]) -> Column:
+    """The same as an expression; values are literals and never part of a text."""
 
+    def col(alias: str, column: str) -> Column:
+        return F.col(quoted(name(alias, column)))
 
-def atom_sql(atom: Atom, sep: str = ".") -> str:
+    if isinstance(atom, tuple):
+        d = atom[0]
+        return col(*d.u) == (col(*d.v) + d.c if d.c else col(*d.v))
     if isinstance(atom, Diff):
         if atom.u == ZERO:
-            return f"{_term(atom.v, sep)} >= {-atom.c}"
-        right = str(atom.c) if atom.v == ZERO else _term(atom.v, sep) + (f" + {atom.c}" if atom.c > 0 else f" - {-atom.c}" if atom.c else "")
-        return f"{_term(atom.u, sep)} <= {right}"
+            return col(*atom.v) >= -atom.c
+        right = F.lit(atom.c) if atom.v == ZERO else col(*atom.v) + atom.c if atom.c else col(*atom.v)
+        return col(*atom.u) <= right
     if isinstance(atom, Equal):
-        return f"{atom.a}{sep}{atom.x} = {atom.b}{sep}{atom.y}"
+        return col(atom.a, atom.x) == col(atom.b, atom.y)
     if isinstance(atom, Compare):
-        value = "'" + atom.value.replace("'", "''") + "'" if isinstance(atom.value, str) else str(atom.value)
-        return f"{atom.a}{sep}{atom.x} {atom.op} {value}"
-    text = atom.sql
-    for a in atom.over:
-        text = text.replace("{" + a + "}.", f"{a}{sep}")
-    return text
+        left = col(atom.a, atom.x)
+        if atom.value is None:
+            return left.isNotNull() if atom.op == "<>" else left.isNull()
+        return _OPS[atom.op](left, F.lit(atom.value))
+    return F.expr(filled(atom, lambda a, c: quoted(name(a, c))))
 
 
 @dataclass(frozen=True)
@@ -177,9 +280,10 @@ class Conj:
     def without(self, *atoms: Atom) -> Conj:
         return Conj(tuple(a for a in self.atoms if a not in atoms))
 
-    def to_sql(self, sep: str = ".") -> str:
-        return " AND ".join(f"({atom_sql(a, sep)})" for a in self.atoms) or "TRUE"
+    def to_sql(self) -> str:
+        return " AND ".join(f"({atom_sql(a)})" for a in merged(self.atoms)) or "TRUE"
 
-    def to_column(self) -> Column:
-        """Over a join's columns, named ``alias_column``."""
-        return reduce(lambda p, q: p & q, [F.expr(atom_sql(a, "_")) for a in self.atoms], F.lit(True))
+    def to_column(self, name: Callable[[str, str], str] = column_name) -> Column:
+        """Over a join's columns, named ``alias_column``; two opposite time atoms are one equality."""
+        parts = [atom_column(a, name) for a in merged(self.atoms)]
+        return reduce(lambda p, q: p & q, parts) if parts else F.lit(True)

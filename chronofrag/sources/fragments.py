@@ -12,6 +12,10 @@ from pyspark.sql import functions as F
 from pyspark.sql.types import IntegerType
 
 
+#: So that what has a row for each partition (at most five numbers) stays small enough to broadcast.
+MOST_PARTITIONS = 1_000_000
+
+
 @dataclass(frozen=True)
 class Bounds:
     """Partitions [starts[i], starts[i + 1]); the last one is closed at ``now``."""
@@ -23,6 +27,8 @@ class Bounds:
     def __post_init__(self) -> None:
         if not self.starts or self.starts[0] != 0 or list(self.starts) != sorted(set(self.starts)):
             raise ValueError("starts must rise from 0")
+        if len(self.starts) > MOST_PARTITIONS:
+            raise ValueError(f"{len(self.starts)} partitions; tables with a row for each are broadcast, so {MOST_PARTITIONS} are the most")
 
     @property
     def n(self) -> int:
@@ -89,8 +95,15 @@ def homogeneous(bounds: dict[str, Bounds]) -> bool:
     return len({b.starts for b in bounds.values()}) == 1
 
 
+def refuse_columns(rel: DataFrame, *names: str) -> None:
+    """Nothing of a relation's own is overwritten."""
+    if taken := {c.lower() for c in rel.columns} & set(names):
+        raise ValueError(f"the relation has columns {sorted(taken)} of its own; rename them")
+
+
 def fragment(rel: DataFrame, bounds: Bounds, by: str = "ts") -> DataFrame:
-    """``rel`` with the partition of its ``by`` timestamp."""
+    """``rel`` with the partition of its ``by`` timestamp as ``pid``."""
+    refuse_columns(rel, "pid")
     return rel.withColumn("pid", bounds.column(F.col(by)))
 
 
@@ -117,6 +130,6 @@ def split_current(rel: DataFrame, now: int) -> tuple[DataFrame, DataFrame]:
     return rel.where(F.col("te") == now), rel.where(F.col("te") < now)
 
 
-def heterogeneous(rel: DataFrame, own: Bounds, common: Bounds, by: str = "ts") -> DataFrame:
-    """A relation stored under its own bounds, ranged again to the common ones."""
-    return fragment(fragment(rel, own, by).drop("pid"), common, by)
+def heterogeneous(stored: DataFrame, common: Bounds, by: str = "ts") -> DataFrame:
+    """Fragments of an operand's own partition function, ranged anew to the common one."""
+    return fragment(stored.drop("pid"), common, by)

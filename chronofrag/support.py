@@ -2,8 +2,6 @@
 
 from __future__ import annotations
 
-import uuid
-
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
@@ -19,18 +17,12 @@ from .plans.predicates import Conj, Equal
 from .registry import query, register
 from .sources import relations as R
 from .sources.fragments import equal_width, explicit, fragment, read_fragments, write_fragments
-from .sources.tables import load, reload_as
+from .sources.tables import load, reload_as, work_path
 
 ONE = "*"
 OH, LH, SL, EH = (R.SQL[n] for n in ("order_hist", "line_hold", "sup_lead", "event_hist"))
 
 
-def work_path(spark: SparkSession, what: str) -> str:
-    """A new path in the folder that the cluster shares; a temporary one only where none is named."""
-    base = spark.conf.get("spark.checkpoint.dir", None) or spark.conf.get("spark.sql.warehouse.dir")
-    return f"{base.rstrip('/')}/{what}-{uuid.uuid4().hex}"
-
-
 # ---- point in interval, as-of ----
 def range_join(points: DataFrame, at: str, rel: R.TemporalRelation, n: int = 64) -> DataFrame:
     """(point, tuple alive there): points go to their own partition only, tuples to each they meet."""
@@ -159,9 +151,11 @@ def op_distinct_count(spark, sf_dir):
     return load(spark, sf_dir, "lineitem").groupBy("l_suppkey").agg(F.count_distinct("l_partkey").alias("parts"))
 
 
-@query()
+@query("SELECT count(DISTINCT l_partkey)::BIGINT AS parts, true AS within FROM lineitem")
 def op_approx_distinct(spark, sf_dir):
-    return load(spark, sf_dir, "lineitem").agg(F.approx_count_distinct("l_partkey", 0.02).alias("parts"))
+    """The exact number, and whether the sketch is within four of its standard errors of it."""
+    rows = load(spark, sf_dir, "lineitem").agg(F.count_distinct("l_partkey").alias("parts"), F.approx_count_distinct("l_partkey", 0.02).alias("about"))
+    return rows.select("parts", (F.abs(F.col("about") - F.col("parts")) <= 0.08 * F.col("parts")).alias("within"))
 
 
 @query("SELECT o_orderstatus, quantile_cont(o_totalprice, 0.5) AS mid FROM orders GROUP BY 1")
@@ -299,10 +293,11 @@ def op_json(spark, sf_dir):
     return load(spark, sf_dir, "events").select("event_id", F.get_json_object("props", "$.k").alias("k"), F.from_json("props", "k bigint")["k"].alias("n"))
 
 
-@query()
+@query("SELECT (l_orderkey * 31 + l_linenumber * 7 + l_partkey) % 16 AS salt, count(*)::BIGINT AS n FROM lineitem GROUP BY 1")
 def op_salt(spark, sf_dir):
     """Rows for each salt of a deterministic hash."""
-    rows = load(spark, sf_dir, "lineitem").withColumn("salt", F.pmod(F.xxhash64("l_orderkey", "l_linenumber", "l_partkey"), F.lit(16)))
+    mixed = F.col("l_orderkey") * 31 + F.col("l_linenumber") * 7 + F.col("l_partkey")
+    rows = load(spark, sf_dir, "lineitem").withColumn("salt", F.pmod(mixed, F.lit(16)))
     return rows.groupBy("salt").agg(F.count(ONE).alias("n"))
 
 
@@ -323,10 +318,11 @@ def peak_active(ts: pd.Series, te: pd.Series) -> int:
     return int(edges.groupby("t")["d"].sum().sort_index().cumsum().max())
 
 
-@query(f"""WITH {OH}, d AS (SELECT priority, cust % 50 AS g, ts AS t, 1 AS d FROM order_hist UNION ALL SELECT priority, cust % 50, te, -1 FROM order_hist), s AS (SELECT g, t, sum(d) AS d FROM d GROUP BY g, t),
+@query(f"""WITH {OH}, d AS (SELECT cust AS g, ts AS t, 1 AS d FROM order_hist UNION ALL SELECT cust, te, -1 FROM order_hist), s AS (SELECT g, t, sum(d) AS d FROM d GROUP BY g, t),
 r AS (SELECT g, sum(d) OVER (PARTITION BY g ORDER BY t) AS a FROM s) SELECT g, max(a)::BIGINT AS peak FROM r GROUP BY g""")
 def op_peak_active_udaf(spark, sf_dir):
-    rows = R.order_hist(spark, sf_dir).df.withColumn("g", F.col("cust") % 50)
+    """Grouped by customer: a worker holds one group of the function at a time. For large groups there is ``workspace_peak``."""
+    rows = R.order_hist(spark, sf_dir).df.withColumnRenamed("cust", "g")
     return rows.groupBy("g").agg(peak_active("ts", "te").alias("peak"))
 
 
@@ -347,19 +343,17 @@ class SweepPairs:
             yield self.pid, a, b
 
 
-@query(f"""WITH {SL}, {LH} SELECT count(*)::BIGINT AS n FROM sup_lead x, line_hold y WHERE x.supp = y.supp AND x.ts < y.te AND y.ts < x.te AND x.supp <= 5""")
-def op_sweep_pairs_udtf(spark, sf_dir):
-    return _swept_pairs(spark, {"x": R.sup_lead(spark, sf_dir).where("supp <= 5"), "y": R.line_hold(spark, sf_dir).where("supp <= 5")})
-
-
 @query(f"""WITH {SL}, {LH} SELECT count(*)::BIGINT AS n FROM sup_lead x, line_hold y WHERE x.supp = y.supp AND x.ts < y.te AND y.ts < x.te""")
-def op_sweep_pairs_udtf_whole(spark, sf_dir):
+def op_sweep_pairs_udtf(spark, sf_dir):
     return _swept_pairs(spark, {"x": R.sup_lead(spark, sf_dir), "y": R.line_hold(spark, sf_dir)})
 
 
 def _swept_pairs(spark, rels):
     plan = plan_join(rels, Conj.of(algebra.intersect(), Equal("x", "supp", "y", "supp")))
-    sides = [plan.fragment_of(a).select("pid", "supp", "ts", "te", F.lit(k).alias("side"), F.xxhash64(*rels[a].row_id).alias("no")) for k, a in enumerate(rels)]
+    sides = [
+        plan.fragment_of(a).select("pid", *[F.col(f"{a}_{c}").alias(c) for c in ("supp", "ts", "te")], F.lit(k).alias("side"), F.xxhash64(*[f"{a}_{c}" for c in rels[a].row_id]).alias("no"))
+        for k, a in enumerate(rels)
+    ]
     sides[0].union(sides[1]).createOrReplaceTempView("chronofrag_sides")
     spark.udtf.register("sweep_pairs", SweepPairs)
     pairs = spark.sql("SELECT * FROM sweep_pairs(TABLE(chronofrag_sides) PARTITION BY (pid, supp) ORDER BY (ts, side))")

@@ -3,19 +3,22 @@ reduction, baseline and measure, as queries with their SQL."""
 
 from __future__ import annotations
 
+from dataclasses import replace
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .operators import algebra, baselines, sweep
 from .operators.chain import chain_join, hybrid_join, level_join
-from .operators.execute import plan_join, run_plan, temporal_anti, temporal_join, temporal_outer, temporal_semi
+from .operators.execute import Other, plan_join, run_plan, temporal_anti, temporal_join, temporal_outer, temporal_semi, tighten
 from .operators.replicate import state_info
 from .plans import cost
 from .plans.planner import choose_strategy, explain_temporal, moved_tuples
 from .plans.predicates import Compare, Conj, Equal, Residual, column_name, times
 from .registry import query, register
 from .sources import relations as R
-from .sources.fragments import equal_depth, equal_width, explicit, fragment, fragment_stats
+from .sources.fragments import equal_depth, equal_width, explicit, fragment, fragment_stats, read_fragments, write_fragments
+from .sources.tables import work_path
 
 SUPP = Equal("x", "supp", "y", "supp")
 ORDER = Equal("x", "order_id", "y", "order_id")
@@ -97,12 +100,9 @@ workload("w19_same_user", EVENTS, Conj.of(algebra.intersect(), Equal("x", "user_
 
 
 PATTERN3 = Conj.of(
-    algebra.clique(["x", "y", "z"]), Compare("x", "event_type", "=", "purchase"), Compare("y", "event_type", "=", "error"),
-    Compare("z", "event_type", "=", "signup"), (X.ts >= 10 * 86_400_000_000), (X.ts < 12 * 86_400_000_000),
+    algebra.clique(["x", "y", "z"]), Compare("x", "event_type", "=", "purchase"), Compare("y", "event_type", "=", "error"), Compare("z", "event_type", "=", "signup"),
 )
-WHOLE3 = PATTERN3.without(*(X.ts >= 10 * 86_400_000_000), *(X.ts < 12 * 86_400_000_000))
-workload("w11b_three_way_pattern", {a: "event_hist" for a in "xyz"}, PATTERN3, run=lambda r, c: temporal_join(r, c, n=240))
-workload("w11b_three_way_pattern_whole", {a: "event_hist" for a in "xyz"}, WHOLE3, "x.user_id", run=lambda r, c: temporal_join(r, c, n=240))
+workload("w11b_three_way_pattern", {a: "event_hist" for a in "xyz"}, PATTERN3, "x.user_id", run=lambda r, c: temporal_join(r, c, n=240))
 
 
 @query(f"WITH {R.SQL['order_hist']} SELECT cust, order_id, ts, te FROM order_hist WHERE ts <= 1000 AND te > 1000")
@@ -156,20 +156,6 @@ _IN = Conj.of(SHARED, (X.ts < 900), (X.te > 870), (Y.ts < 900), (Y.te > 870))
 workload("join_interval", W01, _IN, "x.supp", run=lambda r, c: algebra.interval_join(r, 870, 900, [SUPP]))
 
 
-@query(f"WITH {R.SQL['sup_lead']}, {R.SQL['line_hold']} SELECT x.supp AS x_supp, greatest(x.ts, y.ts) AS ts, least(x.te, y.te) AS te, count(*)::BIGINT AS n FROM sup_lead x, line_hold y WHERE {SHARED.to_sql()} AND x.supp <= 5 GROUP BY 1, 2, 3")
-def join_natural_time(spark, sf_dir):
-    r = rels_of(spark, sf_dir, W01)
-    out = algebra.natural_time_join(r["x"].where("supp <= 5"), r["y"], [("supp", "supp")])
-    return out.groupBy("x_supp", "ts", "te").agg(F.count(F.lit(1)).alias("n"))
-
-
-@query(f"WITH {R.SQL['order_hist']}, {R.SQL['line_hold']} SELECT greatest(x.ts, y.ts) AS ts, least(x.te, y.te) AS te, count(*)::BIGINT AS n FROM order_hist x, line_hold y WHERE {URGENT.to_sql()} AND x.ts < 100 GROUP BY 1, 2")
-def join_intersection(spark, sf_dir):
-    r = rels_of(spark, sf_dir, HISTORY)
-    out = algebra.intersection_join(r["x"], r["y"], where=URGENT.atoms + (X.ts < 100))
-    return out.groupBy("ts", "te").agg(F.count(F.lit(1)).alias("n"))
-
-
 _PART = "count(*)::BIGINT AS n, sum(least(x.te, y.te) - greatest(x.ts, y.ts))::BIGINT AS shared, sum(least(x.te, y.te))::BIGINT AS ends"
 
 
@@ -179,13 +165,13 @@ def _parts(out: DataFrame, key: str) -> DataFrame:
 
 
 @query(f"WITH {R.SQL['sup_lead']}, {R.SQL['line_hold']} SELECT x.supp AS x_supp, {_PART} FROM sup_lead x, line_hold y WHERE {SHARED.to_sql()} GROUP BY 1")
-def join_natural_time_whole(spark, sf_dir):
+def join_natural_time(spark, sf_dir):
     r = rels_of(spark, sf_dir, W01)
     return _parts(algebra.natural_time_join(r["x"], r["y"], [("supp", "supp")]), "x_supp")
 
 
 @query(f"WITH {R.SQL['order_hist']}, {R.SQL['line_hold']} SELECT greatest(x.ts, y.ts) AS ts, {_PART} FROM order_hist x, line_hold y WHERE {URGENT.to_sql()} GROUP BY 1")
-def join_intersection_whole(spark, sf_dir):
+def join_intersection(spark, sf_dir):
     r = rels_of(spark, sf_dir, HISTORY)
     return _parts(algebra.intersection_join(r["x"], r["y"], where=URGENT.atoms), "ts")
 
@@ -208,17 +194,43 @@ workload("layout_equal_depth_w01", W01, SHARED, "x.supp", run=lambda r, c: tempo
 workload("layout_levels_w14", HISTORY, URGENT, run=lambda r, c: level_join(r, c, [60, 400, 2550]))
 for _name in ("owner", "distinct"):
     workload(f"merge_{_name}_w02", W02, CLIQUE, "x.supp", merge=_name)
-for _gone in ("order_hist", "line_hold", "none"):
-    _lay = {"order_hist": {"x": "te", "y": "te"}, "line_hold": {}, "none": {}}[_gone]
-    _drop = {"line_hold": {"y"}, "none": set(), "order_hist": {"y"}}[_gone]
+for _gone, (_lay, _drop) in {"line_hold": ({}, {"y"}), "line_hold_te": ({"x": "te", "y": "te"}, {"y"}), "none": ({}, set())}.items():
     workload(f"drop_{_gone}_w05", HISTORY, HELD, "x.priority", run=lambda r, c, lay=_lay, d=_drop: run_plan(plan_join(r, c, layout=lay, drop=d)))
 for _name, _atoms in {"overlap": algebra.overlap(), "contain": algebra.contain(), "meet": algebra.BASIC["meets"], "intersect": algebra.intersect()}.items():
     workload(f"prune_{_name}", HISTORY, Conj.of(_atoms, ORDER), "x.cust", stats_pruning=True)
 for _level in ("local", "values", "bounds", "none"):
     workload(f"state_{_level}_w03b", W01, Conj.of(SHARED, Compare("x", "supp", "=", 7)), "y.part", level=_level)
 
+# choices made from counts, hot partitions as grids, bounds from the data, operands ranged by functions of their own
+workload("auto_w01", W01, SHARED, "x.supp", strategy="auto")
+workload("auto_w05", HISTORY, HELD, "x.priority", strategy="auto", fragmented=True)
+workload("auto_w08", VERSIONS, Conj.of(algebra.BASIC["meets"]), "x.status", strategy="auto")
+workload("auto_w14", HISTORY, URGENT, strategy="auto", cell_rows=2000)
+workload("grid_w14", HISTORY, URGENT, run=lambda r, c: temporal_join(r, c, n=30, cell_rows=200))
+workload("grid_w11b", {a: "event_hist" for a in "xyz"}, PATTERN3, "x.user_id", run=lambda r, c: temporal_join(r, c, n=120, cell_rows=100))
+workload("meet_by_time_only", VERSIONS, Conj.of(algebra.BASIC["meets"], Compare("y", "priority", "=", "5-LOW")), "x.status", run=lambda r, c: algebra.meet_join(r["x"], r["y"], where=c.kind(Compare)))
+workload("tighten_w06", W01, PERIODS, "x.supp", run=lambda r, c: run_plan(tighten(plan_join(r, c, equal_width(255, R.DAY_NOW)))))
+_OWN = explicit([0, 31, 59, 400, 401, 999, 1500, 2300], R.DAY_NOW)
+
+
+def _heterogeneous(names, conj, by, *keys):
+    """The second operand lies in files, ranged by a partition function of its own."""
+
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        rels = rels_of(spark, sf_dir, names)
+        path = work_path(spark, "own-fragments")
+        write_fragments(rels["y"].df, path, _OWN, by)
+        rels["y"] = replace(rels["y"], df=read_fragments(spark, path))
+        return totals(temporal_join(rels, conj, layout={"y": Other(_OWN, by, "pid")}), names, *keys)
+
+    return run
+
+
+register("layout_heterogeneous_w01", _heterogeneous(W01, SHARED, "ts", "x.supp"), totals_sql(W01, SHARED, "x.supp"))
+register("layout_heterogeneous_te_w06", _heterogeneous(W01, PERIODS, "te", "x.supp"), totals_sql(W01, PERIODS, "x.supp"))
+register("layout_heterogeneous_ranged_anew_w05", _heterogeneous(HISTORY, HELD, "ts", "x.priority"), totals_sql(HISTORY, HELD, "x.priority"))
+
 # baselines on the same question
-ONE = Conj.of(SHARED, Compare("x", "supp", "<=", 5), Compare("y", "supp", "<=", 5))
 workload("baseline_full_replication_w01", W01, SHARED, "x.supp", run=lambda r, c: baselines.full_replication(r, c, "x"))
 workload("baseline_hash_w01", W01, SHARED, "x.supp", run=baselines.hash_join)
 workload("baseline_sort_merge_w01", W01, SHARED, "x.supp", run=baselines.sort_merge)
@@ -229,14 +241,9 @@ workload("baseline_all_participate_w06", W01, PERIODS, "x.supp", run=baselines.a
 workload("baseline_no_redundancy_w05", HISTORY, HELD, "x.priority", run=baselines.no_redundancy)
 
 
-def _small(run):
-    return lambda r, c: run({a: x.where("supp <= 5") for a, x in r.items()}, c)
-
-
-workload("baseline_nested_loop_w01_five_suppliers", W01, ONE, "x.supp", run=_small(baselines.nested_loop))
-workload("baseline_single_w01_five_suppliers", W01, ONE, "x.supp", run=_small(lambda r, c: baselines.single_processor(r, c, [])))
 workload("baseline_nested_loop_w01", W01, SHARED, "x.supp", run=baselines.nested_loop)
 workload("baseline_single_w01", W01, SHARED, "x.supp", run=lambda r, c: baselines.single_processor(r, c, []))
+workload("stream_unsorted_reread_w01", W01, SHARED, "x.supp", run=lambda r, c: sweep.unsorted_join(r, c, "reread"))
 workload("stream_unsorted_hold_w01", W01, SHARED, "x.supp", run=lambda r, c: sweep.unsorted_join(r, c, "hold"))
 workload("stream_sweep_w01", W01, SHARED, "x.supp", run=lambda r, c: sweep.sweep_join(r, c, equal_width(4, R.DAY_NOW), [SUPP]))
 
@@ -250,6 +257,21 @@ def _checkpointed(rels, conj):
 workload("w18_checkpoint_resume", EVENTS, KINDS, "x.user_id", run=_checkpointed)
 
 
+def _stored_checkpoints(rels, conj):
+    """Three legs; each starts from a stored checkpoint and reads on from its pointers only."""
+    spark = rels["x"].df.sparkSession
+    first, second = R.EVENT_NOW // 3, 2 * R.EVENT_NOW // 3
+    out = sweep.run_until(rels, conj, first)
+    path = sweep.save_checkpoint(sweep.checkpoint_at(rels, conj, first), work_path(spark, "stream-checkpoint"))
+    check = sweep.load_checkpoint(spark, path)
+    out = out.unionByName(sweep.resume(check, rels, conj, second))
+    path = sweep.save_checkpoint(sweep.advance(check, rels, conj, second), work_path(spark, "stream-checkpoint"))
+    return out.unionByName(sweep.resume(sweep.load_checkpoint(spark, path), rels, conj))
+
+
+workload("w18_stored_checkpoints", EVENTS, KINDS, "x.user_id", run=_stored_checkpoints)
+
+
 @query(f"""WITH {R.SQL['order_hist']}, b AS (SELECT unnest(range(1, 15)) AS pid)
 SELECT pid::INTEGER AS pid, count(*)::BIGINT AS n FROM order_hist, b WHERE ts < 170 * pid AND te >= 170 * pid GROUP BY pid""")
 def stream_boundary_checkpoints(spark, sf_dir):
@@ -343,7 +365,12 @@ def time_weighted_price(spark, sf_dir):
     return out.select("status", F.round("mean", 2).alias("mean"))
 
 
-@query()
+@query(f"""WITH {R.SQL['sup_lead']}, {R.SQL['line_hold']}, {R.SQL['order_hist']},
+s AS (SELECT count(*) AS n, avg(te - ts) / 2550 AS r FROM sup_lead), l AS (SELECT count(*) AS n, avg(te - ts) / 2550 AS r FROM line_hold), o AS (SELECT count(*) AS n, avg(te - ts) / 2550 AS r FROM order_hist),
+m AS (SELECT 'w01' AS workload, 'fragments' AS strategy, 15 * (s.n * s.r + l.n * l.r) AS moved FROM s, l
+UNION ALL SELECT 'w01', 'full_replication', 15.0 * least(s.n, l.n) FROM s, l UNION ALL SELECT 'w01', 'surrogate_hash', s.n + l.n FROM s, l
+UNION ALL SELECT 'w05', 'fragments', (SELECT count(*) FROM range(1, 16) t(p) WHERE 160 * p < 800) * o.n * o.r FROM o UNION ALL SELECT 'w05', 'full_replication', 15.0 * least(o.n, l.n) FROM o, l)
+SELECT workload, strategy, round(moved, 3)::DOUBLE AS tuples_moved, moved = min(moved) OVER (PARTITION BY workload) AS chosen FROM m""")
 def cost_strategies(spark, sf_dir):
     """Tuples moved by each strategy for W-01 and W-05, and the choice."""
     rows = []
@@ -352,11 +379,13 @@ def cost_strategies(spark, sf_dir):
         plan = plan_join(rels, conj, n=16)
         stats = {a: cost.profile(r) for a, r in rels.items()}
         best = choose_strategy(plan, stats, fragmented=True)
-        rows += [(name, k, float(v), k == best) for k, v in moved_tuples(plan, stats, fragmented=True).items()]
+        rows += [(name, k, round(float(v), 3), k == best) for k, v in moved_tuples(plan, stats, fragmented=True).items()]
     return spark.createDataFrame(rows, "workload string, strategy string, tuples_moved double, chosen boolean")
 
 
-@query()
+# W-06: x starts in [760, 790) and last; y starts in [730, 760); partitions have ten days
+@query("""SELECT phase, count(*) FILTER (10 * p < high AND 10 * p + 10 > low) / 255.0 AS ratio
+FROM range(255) t(p), (VALUES ('join', 760, 790), ('x', 0, 0), ('y', 730, 760)) v(phase, low, high) GROUP BY phase""")
 def cost_participation(spark, sf_dir):
     """Shares of partitions that join and replicate in W-06."""
     plan = plan_join(rels_of(spark, sf_dir, W01), PERIODS, equal_width(255, R.DAY_NOW))
@@ -364,18 +393,49 @@ def cost_participation(spark, sf_dir):
     return spark.createDataFrame([(k, v) for k, v in ratio.items()], "phase string, ratio double")
 
 
-@query()
+@query("""SELECT * FROM (VALUES ('class', 'CLIQUE'), ('satisfiable', 'True'), ('layout', '{''x'': ''ts'', ''y'': ''ts''}'), ('partitions', '255'), ('dropped', '[''x'']'), ('owner', 'ts'),
+('join_interval', '(760, 790)'), ('join_partitions', (SELECT count(*)::VARCHAR FROM range(255) t(p) WHERE 10 * p < 790 AND 10 * p + 10 > 760)),
+('replication_intervals', '{''x'': None, ''y'': (730, 760)}'),
+('state_predicates', '{''x'': [''ts >= 760'', ''ts <= 789'', ''te >= 761'', ''te <= 2550''], ''y'': [''ts >= 730'', ''ts <= 759'', ''te >= 761'', ''te <= 2550'']}')) v(item, value)""")
 def explain_w06(spark, sf_dir):
     plan = plan_join(rels_of(spark, sf_dir, W01), PERIODS, equal_width(255, R.DAY_NOW))
     return spark.createDataFrame([(k, str(v)) for k, v in explain_temporal(plan).items()], "item string, value string")
 
 
+@query("WITH " + ", ".join(R.SQL[n] for n in _FIVE) + " " + " UNION ALL ".join(
+    f"SELECT '{n}' AS relation, round(sum(least(te // {equal_width(16, _now(n)).width}, {equal_width(16, _now(n)).n - 1}) - ts // {equal_width(16, _now(n)).width}) / (count(*) * avg(te - ts) / {_now(n)} * {equal_width(16, _now(n)).n - 1}) - 1, 6) AS error FROM {n}" for n in _FIVE))
+def cost_model_error(spark, sf_dir):
+    """Measured copies over predicted ones, less one."""
+    rows = [(n, round(cost.copy_model_error(getattr(R, n)(spark, sf_dir), equal_width(16, _now(n))), 6)) for n in _FIVE]
+    return spark.createDataFrame(rows, "relation string, error double")
+
+
+@query(f"""WITH {R.SQL['order_hist']} SELECT round(sum(least(te // 170, 14) - ts // 170) * (avg(length(cust::VARCHAR) + length(priority) + length(status)) + 16), 3)::DOUBLE AS bytes FROM order_hist""")
+def cost_bytes(spark, sf_dir):
+    """Bytes of the copies of order histories that carry customer, priority, status and lifespan."""
+    rel = R.order_hist(spark, sf_dir)
+    copies = cost.measured_copies(rel, equal_width(15, R.DAY_NOW)).first()["copies"]
+    return spark.createDataFrame([(round(cost.predicted_bytes(rel, copies, ["cust", "priority", "status"]), 3),)], "bytes double")
+
+
+@query(f"""WITH {R.SQL['line_hold']}, c AS (SELECT unnest(['ts', 'te', 'other']) AS layout, unnest([least(te // 170, 14) - ts // 170, least(te // 170, 14) - ts // 170, least(te // 170, 14) - ts // 170 + 1]) AS n FROM line_hold)
+SELECT layout, sum(n)::BIGINT AS copies FROM c GROUP BY 1""")
+def cost_copies_by_layout(spark, sf_dir):
+    """Copies of the same relation: what isn't laid out by a timestamp of the join is copied wherever it's alive."""
+    out = None
+    for lay in ("ts", "te", "other"):
+        plan = plan_join(rels_of(spark, sf_dir, W01), SHARED, layout={"y": lay}, level="local", redundancy=False)
+        row = plan.fragment_of("y").where("foreign").agg(F.lit(lay).alias("layout"), F.count(F.lit(1)).alias("copies"))
+        out = row if out is None else out.union(row)
+    return out
+
+
 @query(f"""WITH {R.SQL['sup_lead']}, {R.SQL['line_hold']}, c AS (SELECT 'x' AS alias, sum(least(te // 170, 14) - ts // 170) AS c FROM sup_lead UNION ALL SELECT 'y', sum(least(te // 170, 14) - ts // 170) FROM line_hold)
 SELECT alias, c::BIGINT AS copies FROM c""")
 def cost_copies_w01(spark, sf_dir):
     """Copies of both operands of W-01 as the plan makes them."""
     plan = plan_join(rels_of(spark, sf_dir, W01), SHARED, level="local")
-    rows = [plan.fragment_of(a).where("is_state").agg(F.lit(a).alias("alias"), F.count(F.lit(1)).alias("copies")) for a in plan.rels]
+    rows = [plan.fragment_of(a).where("foreign").agg(F.lit(a).alias("alias"), F.count(F.lit(1)).alias("copies")) for a in plan.rels]
     return rows[0].union(rows[1]).select(F.col("alias"), "copies")
 
 

@@ -164,3 +164,32 @@ def test_checkpoint_splits_any_run(spark):
     for t in (0, 7, 10, 29):
         both = sweep.run_until(rels, conj, t).unionByName(sweep.resume(sweep.checkpoint_at(rels, conj, t), rels, conj))
         assert pairs(both) == whole
+
+
+def test_stored_checkpoints(spark, tmp_path):
+    rels = {"x": rel(spark, random_rows(12)), "y": rel(spark, random_rows(13))}
+    conj = Conj.of(algebra.intersect())
+    whole = pairs(temporal_join(rels, conj, bounds=BOUNDS))
+    sweep.save_checkpoint(sweep.checkpoint_at(rels, conj, 9), str(tmp_path / "a"))
+    first = sweep.load_checkpoint(spark, str(tmp_path / "a"))
+    assert first.pointers == {"x": 9, "y": 9}
+    later = sweep.advance(first, rels, conj, 20)
+    direct = sweep.checkpoint_at(rels, conj, 20)
+    for a in rels:
+        assert sorted(map(tuple, later.state[a].collect())) == sorted(map(tuple, direct.state[a].collect()))
+    sweep.save_checkpoint(later, str(tmp_path / "b"))
+    parts = [sweep.run_until(rels, conj, 9), sweep.resume(first, rels, conj, 20), sweep.resume(sweep.load_checkpoint(spark, str(tmp_path / "b")), rels, conj)]
+    assert sorted(sum((pairs(p) for p in parts), [])) == whole
+    with pytest.raises(ValueError):
+        sweep.advance(first, rels, conj, 3)
+
+
+def test_sweep_in_pieces():
+    import pandas as pd
+
+    x, y = random_rows(14, 80), random_rows(15, 80)
+    frames = [pd.DataFrame([r[:3] for r in rows], columns=[f"{a}_id", f"{a}_ts", f"{a}_te"]) for a, rows in (("x", x), ("y", y))]
+    expected = sorted((p[0], q[0]) for p in x for q in y if TESTS["intersect"](p, q))
+    for most in (1, 10, 10_000):
+        parts = list(sweep._swept(*frames, "x", "y", most))
+        assert sorted((r.x_id, r.y_id) for p in parts for r in p.itertuples()) == expected

@@ -1,4 +1,4 @@
-"""Operators with a restricted query have one over whole tables as well."""
+"""Queries run over whole tables."""
 
 import pytest
 
@@ -6,7 +6,7 @@ import __spark_entry__  # noqa: F401  registers the queries
 from chronofrag.registry import ORACLES, QUERIES
 from tests.conftest import SMALL
 
-WHOLE = ["join_natural_time_whole", "join_intersection_whole", "op_sweep_pairs_udtf_whole", "w11b_three_way_pattern_whole", "baseline_nested_loop_w01", "baseline_single_w01"]
+WHOLE = ["join_natural_time", "join_intersection", "op_sweep_pairs_udtf", "w11b_three_way_pattern", "baseline_nested_loop_w01", "baseline_single_w01"]
 
 
 @pytest.mark.parametrize("name", WHOLE)
@@ -15,4 +15,4 @@ def test_sql_has_no_subset(name):
 
 
 def test_all_suppliers_are_joined(spark):
-    assert QUERIES["join_natural_time_whole"](spark, SMALL).select("x_supp").distinct().count() == 10
+    assert QUERIES["join_natural_time"](spark, SMALL).select("x_supp").distinct().count() == 10
