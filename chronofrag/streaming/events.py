@@ -62,6 +62,60 @@ def stream_temporal_join(x: DataFrame, y: DataFrame, within: str = "6 hours", ho
     return a.join(b, on, how).select("x_id", "y_id", "x_user", "x_us", "y_us")
 
 
+def stream_lifespan_join(x: DataFrame, y: DataFrame, key: str, late: str = "1 hour") -> DataFrame:
+    """Tuples of two streams with equal ``key`` whose lifespans [ts, te) share a point.
+
+    Both streams have ``key``, ``id``, ``ts`` and ``te`` (ticks), come by start,
+    and their watermark is on the start. The state of a key is its active
+    tuples: those whose end the watermark has not passed, as no later tuple
+    can meet the others. Each result is found when its later tuple arrives.
+    """
+    columns = [F.col(key).alias("key"), F.col("id"), F.col("ts"), F.col("te")]
+    sides = [s.select(*columns, F.lit(k).alias("side"), F.timestamp_micros(F.col("ts") + EPOCH).alias("at")) for k, s in enumerate((x, y))]
+    both = sides[0].union(sides[1]).withWatermark("at", late)
+
+    def step(key: tuple, frames: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+        passed = state.getCurrentWatermarkMs() * 1000 - EPOCH
+        active = [tuple(r) for r in zip(*state.get, strict=True)] if state.exists else []  # (side, id, ts, te)
+        active = [r for r in active if r[3] > passed]
+        if not state.hasTimedOut:
+            rows = pd.concat(frames).sort_values(["ts", "side", "id"])
+            found = []
+            for side, number, ts, te in zip(rows["side"].tolist(), rows["id"].tolist(), rows["ts"].tolist(), rows["te"].tolist(), strict=True):
+                met = [r for r in active if r[0] != side and r[2] < te and ts < r[3]]
+                found += [(number, r[1], ts, te, r[2], r[3]) if side == 0 else (r[1], number, r[2], r[3], ts, te) for r in met]
+                active.append((side, number, ts, te))
+            out = pd.DataFrame(found, columns=["x_id", "y_id", "x_ts", "x_te", "y_ts", "y_te"])
+            out.insert(0, "key", key[0])
+            yield out
+        if not active:
+            state.remove()
+            return
+        state.update(tuple([list(c) for c in zip(*active, strict=True)]))
+        last = max(r[3] for r in active)
+        state.setTimeoutTimestamp(max((last + EPOCH) // 1000 + 1, state.getCurrentWatermarkMs() + 1))
+
+    kind = both.schema["key"].dataType.simpleString()
+    return both.groupBy("key").applyInPandasWithState(
+        step, f"key {kind}, x_id bigint, y_id bigint, x_ts bigint, x_te bigint, y_ts bigint, y_te bigint", "side array<int>, id array<bigint>, ts array<bigint>, te array<bigint>", "append", GroupStateTimeout.EventTimeTimeout
+    )
+
+
+def closed_by(stream: DataFrame, path: str, at: int, **values) -> DataFrame:
+    """``stream`` and one more row, far behind all of it: the watermark it brings closes every window and match.
+
+    The row has its instant and ``values``; all else is null, so that results drop it by a condition. Join keys
+    need a value, or the row is filtered out before the watermark sees it.
+    """
+    spark = stream.sparkSession
+    schema = [f for f in stream.schema.fields if f.name not in ("us", "at")]
+    ends = [F.lit(values.get(f.name)).cast(f.dataType).alias(f.name) for f in schema]
+    row = spark.range(1).select(*ends, F.lit(at).cast("bigint").alias("us"))
+    row.coalesce(1).write.mode("overwrite").parquet(path)
+    last = spark.readStream.schema(row.schema).parquet(path).withColumn("at", F.timestamp_micros(F.col("us") + EPOCH))
+    return stream.unionByName(last)
+
+
 def close_versions(events: DataFrame) -> DataFrame:
     """A version of a user's state when the user's next event ends it; the open one is the state."""
 
@@ -83,17 +137,23 @@ def close_versions(events: DataFrame) -> DataFrame:
 
 
 def collected(stream: DataFrame, checkpoint: str, mode: str = "append") -> DataFrame:
-    """Run a stream over what is there now and return the rows of its sink."""
+    """Run a stream over what is there now and return the rows of its sink, which the driver holds: for small results."""
     name = f"chronofrag_{uuid.uuid4().hex}"
     run = stream.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
     run.awaitTermination()
     return stream.sparkSession.table(name)
 
 
-def appended(stream: DataFrame, path: str, checkpoint: str) -> DataFrame:
-    """Run a stream into files; started again with the same checkpoint it takes only new input."""
+def run_into_files(stream: DataFrame, path: str, checkpoint: str) -> int:
+    """Run a stream over what is there now into files; the rows that came too late for its watermarks are counted."""
     run = stream.writeStream.format("parquet").option("path", path).option("checkpointLocation", checkpoint).outputMode("append").trigger(availableNow=True).start()
     run.awaitTermination()
+    return sum(op.get("numRowsDroppedByWatermark", 0) for p in run.recentProgress for op in p["stateOperators"])
+
+
+def appended(stream: DataFrame, path: str, checkpoint: str) -> DataFrame:
+    """Run a stream into files; started again with the same checkpoint it takes only new input."""
+    run_into_files(stream, path, checkpoint)
     return stream.sparkSession.read.schema(stream.schema).parquet(path)
 
 

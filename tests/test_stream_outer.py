@@ -1,27 +1,22 @@
-"""The streaming outer join against the batch one, without what the last watermark leaves in the state."""
+"""The streaming outer join without an end: what the last watermark leaves in the state is all that is missing."""
 
-import pyarrow.compute as pc
-import pyarrow.parquet as pq
+from pyspark.sql import functions as F
 
-from chronofrag.streaming import queries
+from chronofrag.streaming import events as S
 from tests.conftest import SMALL
 
 HOUR = 3_600_000_000
-START = 1_704_067_200_000_000
 
 
-def test_left_outer_gives_all_that_the_watermark_has_passed(spark):
-    rows = pq.read_table(f"{SMALL}/events.parquet", columns=["event_id", "user_id", "event_type", "ts"])
-    rows = rows.set_column(3, "us", pc.subtract(pc.cast(pc.cast(rows["ts"], "timestamp[us]"), "int64"), START)).to_pylist()
-    left, right = ([r for r in rows if r["event_type"] == t] for t in ("purchase", "error"))
-    passed = min(max(r["us"] for r in side) for side in (left, right)) - HOUR
-    expected, kept_back = set(), 0
-    for x in left:
-        met = [y for y in right if y["user_id"] == x["user_id"] and x["us"] <= y["us"] <= x["us"] + 6 * HOUR]
-        expected |= {(x["event_id"], y["event_id"]) for y in met}
-        if not met and x["us"] + 6 * HOUR < passed:
-            expected.add((x["event_id"], None))
-        kept_back += not met and x["us"] + 6 * HOUR >= passed
-    got = [(r["x_id"], r["y_id"]) for r in queries.stream_join_left_outer(spark, SMALL).collect()]
-    assert len(got) == len(set(got)) and set(got) == expected
-    assert 0 < kept_back < len(left) // 10
+def test_left_outer_gives_all_that_the_watermark_has_passed(spark, duck, tmp_path):
+    events = S.stream_events(spark, SMALL)
+    x, y = (events.where(F.col("event_type") == t) for t in ("purchase", "error"))
+    got = {(r["x_id"], r["y_id"]) for r in S.collected(S.stream_temporal_join(x, y, how="leftOuter"), str(tmp_path / "ck")).collect()}
+    us = "epoch_us(ts) - epoch_us(TIMESTAMP '2024-01-01')"
+    rows = duck.execute(
+        f"""WITH e AS (SELECT event_id, user_id, event_type AS t, {us} AS us FROM events), x AS (SELECT * FROM e WHERE t = 'purchase'), y AS (SELECT * FROM e WHERE t = 'error')
+        SELECT x.event_id, y.event_id, y.event_id IS NULL AND x.us + {6 * HOUR} >= least((SELECT max(us) FROM x), (SELECT max(us) FROM y)) - {HOUR} AS held
+        FROM x LEFT JOIN y ON x.user_id = y.user_id AND y.us BETWEEN x.us AND x.us + {6 * HOUR}"""
+    ).fetchall()
+    assert got == {(a, b) for a, b, held in rows if not held}
+    assert any(held for *_, held in rows)

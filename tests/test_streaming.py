@@ -38,3 +38,26 @@ def test_late_rows_are_dropped(spark, tmp_path):
     rows.where(late).coalesce(1).write.parquet(str(tmp_path / "in/1"))
     out = S.appended(stream, str(tmp_path / "out"), str(tmp_path / "ck"))
     assert out.count() == rows.where(early).count()
+
+
+def test_lifespans_meet_across_batches(spark, tmp_path):
+    hour = 3_600_000_000
+    rows = [(i, i % 3, i * hour // 2, i * hour // 2 + (1 + i % 7) * hour, i % 2) for i in range(80)]
+    schema = "id bigint, user bigint, ts bigint, te bigint, side int"
+    for k in range(4):
+        spark.createDataFrame(rows[20 * k : 20 * k + 20], schema).coalesce(1).write.parquet(str(tmp_path / f"in/{k}"))
+        both = spark.readStream.schema(schema).parquet(str(tmp_path / "in/*/"))
+        x, y = both.where("side = 0"), both.where("side = 1")
+        out = S.appended(S.stream_lifespan_join(x, y, "user"), str(tmp_path / "out"), str(tmp_path / "ck"))
+    expected = sorted((p[0], q[0]) for p in rows for q in rows if p[4] == 0 and q[4] == 1 and p[1] == q[1] and p[2] < q[3] and q[2] < p[3])
+    assert sorted((r["x_id"], r["y_id"]) for r in out.collect()) == expected and expected
+
+
+def test_late_rows_are_counted(spark, tmp_path):
+    rows = spark.read.parquet(f"{SMALL}/events.parquet")
+    count = []
+    for k, part in enumerate(("ts >= '2024-01-05'", "ts < '2024-01-03'")):
+        rows.where(part).coalesce(1).write.parquet(str(tmp_path / f"in/{k}"))
+        stream = S.deduplicated(S.stream_events(spark, str(tmp_path / "in"), "*/")).select("event_id", "us")
+        count.append(S.run_into_files(stream, str(tmp_path / "out"), str(tmp_path / "ck")))
+    assert count == [0, rows.where("ts < '2024-01-03'").count()]
