@@ -10,9 +10,9 @@ with ``BANDS`` bands of one coordinate they agree in some band with probability
 1 - 0.75**48 > 1 - 1.1e-6. Each template that a window retrieves is verified on
 whole shingles: the share of its distinct shingles in the window.
 
-Coordinates of all shingles are computed once, for all groups, by circulant
-MinHash; block minima give the windows' signatures. Long texts are taken in
-overlapping parts, so memory doesn't grow with a text.
+Signatures are by circulant MinHash, and are made of those windows only that
+hold a shingle of some template; a band can't agree in any other one. So a text
+costs one look-up for each shingle, and memory is that of its shingles.
 
 Defined results: null and empty texts, and those shorter than a shingle, match
 nothing; repeated rows give repeated results; a null doc_id stays null; further
@@ -33,8 +33,8 @@ from .near_dedup import _lists, _permute, _spread
 
 WIDTH, PERCENT, BANDS = 5, 80, 48
 WORD = r"[\p{L}\p{N}]+(?:[.+\-][\p{L}\p{N}]+)*"
-#: Shingles of one part of a long text.
-PART = 32_768
+#: Shingles that are looked up at once.
+PART = 1 << 20
 
 #: Notices by which licences are named or granted.
 TEMPLATES = {
@@ -101,53 +101,41 @@ class Scanner:
             least = np.stack([_coordinates(self.sets[k]).min(axis=0) for k in members])
             order = np.argsort(least, axis=0, kind="stable")
             self.keys[size] = (np.take_along_axis(least, order, 0), np.asarray(members)[order])
-        self.widest = 2 * max(self.groups)
+        self.rings = np.unique(_spread(np.concatenate(self.sets).view(np.uint64)))
+        self.seen = np.zeros(1 << 16, bool)
+        self.seen[self.rings >> np.uint32(16)] = True
 
     def scan(self, values: np.ndarray, offsets: np.ndarray) -> list[dict[int, list[tuple[int, int, int]]]]:
         """For each text and template found: its places in order, each as distinct shingles, first and last one.
 
-        Texts are cut into overlapping parts; parts are taken together until they fill a chunk.
+        A window agrees with a template in a band only if its least value there
+        is that of a shingle of the template. So windows without any template's
+        shingle can't agree in any band, and signatures are made of the others
+        only; that changes nothing of what the bands retrieve.
         """
         found: list[dict[int, dict[int, int]]] = [{} for _ in range(len(offsets) - 1)]
-        chunk: list[tuple[int, int, np.ndarray]] = []
-        held = 0
-        for i, (low, high) in enumerate(zip(offsets[:-1], offsets[1:], strict=True)):
-            for at in range(0, high - low, PART):
-                part = values[low + at : min(low + at + PART + self.widest, high)]
-                chunk.append((i, at, part))
-                held += len(part)
-                if held >= PART:
-                    self._chunk(chunk, found)
-                    chunk, held = [], 0
-        if chunk:
-            self._chunk(chunk, found)
-        return [{k: self._places(k, hits) for k, hits in of.items()} for of in found]
-
-    def _chunk(self, parts: list[tuple[int, int, np.ndarray]], found: list[dict[int, dict[int, int]]]) -> None:
-        every = _coordinates(np.concatenate([x for _, _, x in parts]))
-        lengths = np.array([len(x) for _, _, x in parts])
-        begin = np.cumsum(lengths) - lengths
-        for size, (values, owners) in self.keys.items():
+        hits = self._hits(values[offsets[0] : offsets[-1]]) + offsets[0]
+        texts = np.searchsorted(offsets, hits, "right") - 1
+        for size, (least, owners) in self.keys.items():
             block = size // 2
-            counts = -(-lengths // block)
-            part_of = np.repeat(np.arange(len(parts)), counts)
-            starts = begin[part_of] + (np.arange(counts.sum()) - np.repeat(np.cumsum(counts) - counts, counts)) * block
-            least = np.minimum.reduceat(every, starts, axis=0)
-            window = least.copy()
-            for step in (1, 2):
-                rows = np.flatnonzero(part_of[step:] == part_of[:-step])
-                window[rows] = np.minimum(window[rows], least[rows + step])
-            seen: set[tuple[int, int]] = set()
-            for band in range(BANDS):
-                column = values[:, band]
-                low = np.searchsorted(column, window[:, band], "left")
-                for w in np.flatnonzero(column[np.minimum(low, len(column) - 1)] == window[:, band]):
-                    high = np.searchsorted(column, window[w, band], "right")
-                    seen.update((int(w), int(k)) for k in owners[low[w] : high, band])
-            for w, k in sorted(seen):
-                i, at, part = parts[part_of[w]]
-                local = int(starts[w] - begin[part_of[w]])
-                self._verify(part[local : local + 3 * block], at + local, k, found[i])
+            first = (hits - offsets[texts]) // block
+            begins = np.concatenate([np.stack([texts, first - k]) for k in range(3)], axis=1)
+            for text, at in np.unique(begins[:, begins[1] >= 0], axis=1).T.tolist():
+                low = int(offsets[text]) + at * block
+                window = values[low : min(low + 3 * block, int(offsets[text + 1]))]
+                signature = _coordinates(window).min(axis=0)
+                for k in np.unique(owners[least == signature]).tolist():
+                    self._verify(window, at * block, k, found[text])
+        return [{k: self._places(k, hits) for k, hits in sorted(of.items())} for of in found]
+
+    def _hits(self, values: np.ndarray) -> np.ndarray:
+        """Places of shingles whose ring value some template has, looked up by a bitmap first."""
+        out = []
+        for at in range(0, len(values), PART):
+            ring = _spread(values[at : at + PART].view(np.uint64))
+            maybe = np.flatnonzero(self.seen[ring >> np.uint32(16)])
+            out.append(at + maybe[np.isin(ring[maybe], self.rings)])
+        return np.concatenate(out) if out else np.array([], np.int64)
 
     def _verify(self, window: np.ndarray, at: int, k: int, found: dict[int, dict[int, int]]) -> None:
         """Keep the matching shingles of a window that holds enough of a template, by place."""
