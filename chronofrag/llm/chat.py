@@ -93,6 +93,8 @@ def assemble(conv: np.ndarray, role: pa.Array, text: pa.Array, starts: np.ndarra
     origin = np.repeat(points[offsets[starts]], np.diff(bounds))
     mask_at = np.concatenate([[0], np.cumsum(masked)])[bounds].astype(np.int32)
     spans = [pa.ListArray.from_arrays(pa.array(mask_at), pa.array((points[x] - origin)[masked])) for x in (feed + 1, feed + 1 + text_len)]
+    if np.diff(offsets[bounds]).max(initial=0) >= 1 << 31:
+        raise ValueError("a conversation of 2 GB or more is no string value in Spark; split it before")
     formatted = pa.LargeStringArray.from_buffers(len(starts), pa.py_buffer(offsets[bounds].astype(np.int64)), pa.py_buffer(out))
     return pa.RecordBatch.from_arrays(
         [pa.array(conv), formatted.cast(pa.string()), pa.array(np.diff(bounds)), *spans],
@@ -120,15 +122,28 @@ def _format(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield from _whole(pa.concat_tables(held))
 
 
-def _whole(turns: pa.Table) -> Iterator[pa.RecordBatch]:
-    if turns.num_rows:
-        turns = turns.combine_chunks()
-        conv, role, text = (turns.column(k).chunk(0) for k in range(3))
-        ids = pc.fill_null(conv, 0).to_numpy(zero_copy_only=False)
-        gone = pc.is_null(conv).to_numpy(zero_copy_only=False)
-        new = np.flatnonzero((ids[1:] != ids[:-1]) | (gone[1:] != gone[:-1])) + 1
-        starts = np.concatenate([[0], new]).astype(np.int64)
-        yield assemble(conv.take(pa.array(starts)), role, text, starts)
+#: Bytes of texts that are assembled at once, about: conversations of more go alone.
+AT_ONCE = 64 << 20
+
+
+def _whole(turns: pa.Table, at_once: int = AT_ONCE) -> Iterator[pa.RecordBatch]:
+    if not turns.num_rows:
+        return
+    turns = turns.cast(pa.schema([("conv_id", pa.int64()), ("role", pa.large_string()), ("text", pa.large_string())])).combine_chunks()
+    conv, role, text = (turns.column(k).chunk(0) for k in range(3))
+    ids = pc.fill_null(conv, 0).to_numpy(zero_copy_only=False)
+    gone = pc.is_null(conv).to_numpy(zero_copy_only=False)
+    new = np.flatnonzero((ids[1:] != ids[:-1]) | (gone[1:] != gone[:-1])) + 1
+    bounds = np.concatenate([[0], new, [len(ids)]]).astype(np.int64)
+    size = sum(pc.fill_null(pc.binary_length(x), 0).to_numpy(zero_copy_only=False).astype(np.int64) for x in (role, text))
+    ends = np.concatenate([[0], np.cumsum(size)])[bounds[1:]]
+    first = 0
+    while first < len(ends):
+        before = ends[first - 1] if first else 0
+        last = max(first + 1, int(np.searchsorted(ends, before + at_once, "right")))
+        low, high = bounds[first], bounds[last]
+        yield assemble(conv.take(pa.array(bounds[first:last])), role.slice(low, high - low), text.slice(low, high - low), bounds[first:last] - low)
+        first = last
 
 
 def format_chats(turns: DataFrame) -> DataFrame:

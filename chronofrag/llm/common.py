@@ -2,9 +2,12 @@
 
 from __future__ import annotations
 
+import atexit
+import shutil
 import tempfile
 import uuid
 from collections.abc import Callable
+from functools import lru_cache
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -78,35 +81,71 @@ def shingles(text: Column, width: int) -> Column:
     return let(word_hashes(words(lower_ascii(text))), cut)
 
 
+@lru_cache(maxsize=1)
+def _own_dir() -> str:
+    path = tempfile.mkdtemp(prefix="chronofrag-")
+    atexit.register(shutil.rmtree, path, ignore_errors=True)
+    return path
+
+
 def shared_dir(spark: SparkSession) -> str:
     """The folder that driver and executors share, as the cluster names it.
 
-    Only where none is named (tests on one machine) a temporary folder is made.
+    Where none is named a local master takes a temporary folder, which goes with
+    the process. Executors on other machines couldn't read that, so any other
+    master is refused.
     """
     path = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
-    if not path:
-        path = tempfile.mkdtemp(prefix="chronofrag-")
-        spark.sparkContext.setCheckpointDir(path)
-    return path.rstrip("/")
+    if path:
+        return path.rstrip("/")
+    if not spark.sparkContext.master.startswith("local"):
+        raise RuntimeError("spark.checkpoint.dir has to name a folder that driver and executors share")
+    return _own_dir()
+
+
+def stages_dir(spark: SparkSession) -> str:
+    """All that this application stores, in one folder."""
+    return f"{shared_dir(spark)}/chronofrag-{spark.sparkContext.applicationId}"
 
 
 def stage_path(spark: SparkSession, what: str) -> str:
-    return f"{shared_dir(spark)}/{what}-{uuid.uuid4().hex}"
+    return f"{stages_dir(spark)}/{what}-{uuid.uuid4().hex}"
+
 
+def discard(spark: SparkSession, path: str) -> None:
+    """Remove a folder that nothing reads any more."""
+    there = spark._jvm.org.apache.hadoop.fs.Path(path)
+    there.getFileSystem(spark._jsc.hadoopConfiguration()).delete(there, True)
 
-def store(df: DataFrame, what: str = "stage") -> DataFrame:
+
+def clean(spark: SparkSession) -> None:
+    """Remove all that this application stored; for when its results have been written or are no longer wanted."""
+    discard(spark, stages_dir(spark))
+
+
+def store(df: DataFrame, what: str = "stage", path: str | None = None) -> DataFrame:
     """Write rows to the shared folder and read them back: lineage ends there,
     later readers take only the columns they need, and a lost executor costs
     nothing that was written before."""
     spark = df.sparkSession
-    path = stage_path(spark, what)
+    path = path or stage_path(spark, what)
     df.write.parquet(path)
     return spark.read.schema(df.schema).parquet(path)
 
 
-def few(df: DataFrame, most_rows: int) -> bool:
-    """Whether a stored table has at most so many rows."""
-    return df.count() <= most_rows
+class Rounds:
+    """A table that each round of an iteration replaces: stored, and the one before removed."""
+
+    def __init__(self, rows: DataFrame, what: str) -> None:
+        self.what, self.path = what, ""
+        self.put(rows)
+
+    def put(self, rows: DataFrame) -> None:
+        spark, old = rows.sparkSession, self.path
+        self.path = stage_path(spark, self.what)
+        self.rows = store(rows, path=self.path)
+        if old:
+            discard(spark, old)
 
 
 def free_name(df: DataFrame, wanted: str) -> str:

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import store
+from .common import Rounds
 
 
 def components(edges: DataFrame) -> DataFrame:
@@ -18,17 +18,17 @@ def components(edges: DataFrame) -> DataFrame:
     aggregation. Ends when a round changes nothing. Each round's edges are
     written to the shared folder, so lineage stays short.
     """
-    now = store(edges.where("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct(), "cc")
+    now = Rounds(edges.where("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct(), "cc")
     before = None
     while True:
-        state = now.agg(F.count(F.lit(1)).alias("n"), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)")).alias("h")).first()
+        state = now.rows.agg(F.count(F.lit(1)).alias("n"), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)")).alias("h")).first()
         if before == (state["n"], state["h"]):
             break
         before = (state["n"], state["h"])
-        now = store(_small_star(_large_star(now)), "cc")
+        now.put(_small_star(_large_star(now.rows)))
     return (
-        now.groupBy("a").agg(F.min("b").alias("root")).withColumnRenamed("a", "node")
-        .union(now.select(F.col("b").alias("node"), F.col("b").alias("root")))
+        now.rows.groupBy("a").agg(F.min("b").alias("root")).withColumnRenamed("a", "node")
+        .union(now.rows.select(F.col("b").alias("node"), F.col("b").alias("root")))
         .groupBy("node")
         .agg(F.min("root").alias("root"))
     )

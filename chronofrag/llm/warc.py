@@ -19,7 +19,9 @@ Defined results: a null html is an empty payload; control characters and blanks
 in urls are percent-encoded; a null url is left out; pages that share the
 smallest id of a payload are all responses; a null page_id comes after all
 others; repeated rows give repeated records; other columns are not archived; an
-empty table gives an empty result.
+empty table gives an empty result. An archive that is damaged (a length that
+leads to no record, a record that the file's end cuts) is refused, or read up to
+there on demand, and the bytes left over are counted.
 """
 
 from __future__ import annotations
@@ -33,7 +35,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import stage_path, store
+from .common import Rounds, stage_path, store
 
 MAGIC = "WARC/1.1\r\n"
 END = "\r\n\r\n"
@@ -200,17 +202,17 @@ def _entries(candidates: DataFrame) -> DataFrame:
     goes = goes.join(heads, ["file", "to"])  # to candidates only
     # a pointer is needed from entries only: the start and what some pointer leads to
     entry = goes.select("file", F.col("to").alias("offset")).union(candidates.where("offset = 0").select("file", "offset")).distinct()
-    jump = store(goes.join(entry, ["file", "offset"]), "warc-jump")
-    reached = store(candidates.where("offset = 0").select("file", "offset").distinct(), "warc-reached")
-    n = reached.count()
+    jump = Rounds(goes.join(entry, ["file", "offset"]), "warc-jump")
+    reached = Rounds(candidates.where("offset = 0").select("file", "offset").distinct(), "warc-reached")
+    n = reached.rows.count()
     while True:
-        more = reached.join(jump, ["file", "offset"]).select("file", F.col("to").alias("offset"))
-        reached = store(reached.union(more).distinct(), "warc-reached")
-        before, n = n, reached.count()
+        more = reached.rows.join(jump.rows, ["file", "offset"]).select("file", F.col("to").alias("offset"))
+        reached.put(reached.rows.union(more).distinct())
+        before, n = n, reached.rows.count()
         if n == before:
-            return reached
-        twice = jump.select("file", F.col("offset").alias("to"), F.col("to").alias("far"))
-        jump = store(jump.join(twice, ["file", "to"]).select("file", "offset", F.col("far").alias("to")), "warc-jump")
+            return reached.rows
+        twice = jump.rows.select("file", F.col("offset").alias("to"), F.col("to").alias("far"))
+        jump.put(jump.rows.join(twice, ["file", "to"]).select("file", "offset", F.col("far").alias("to")))
 
 
 def _walk(rows: pd.DataFrame) -> pd.DataFrame:
@@ -233,8 +235,20 @@ def _joined(key, rows: pd.DataFrame) -> pd.DataFrame:
     return pd.DataFrame([[key[0], key[1], size, digest, http]], columns=["file", "offset", "bytes", "digest", "http_length"])
 
 
-def verified(spark: SparkSession, path: str) -> DataFrame:
-    """The records of the archives under ``path``: file, offset, header fields, payload bytes and digest."""
+class DamagedArchive(ValueError):
+    """Archives whose chains of records end before their files do."""
+
+
+def _unreached(chain: DataFrame, bases: DataFrame) -> DataFrame:
+    """file, file_bytes, reached and n_records of the files that their chain doesn't cover to the last byte."""
+    size = bases.groupBy("file").agg(F.sum("covers").alias("file_bytes"))
+    ends = chain.groupBy("file").agg(F.max("goes").alias("reached"), F.count(F.lit(1)).alias("n_records"))
+    both = size.join(ends, "file", "left").fillna(0, ["reached", "n_records"])
+    return both.where("reached <> file_bytes")
+
+
+def _chains(spark: SparkSession, path: str) -> tuple[DataFrame, DataFrame]:
+    """Stored candidates on the chains from the files' starts, and each split's base."""
     found = store(_segments(spark, path).mapInArrow(_scan, CANDIDATE), "warc-candidates")
     bases = store(_bases(found), "warc-bases")
     placed = found.where("at >= 0 AND next IS NOT NULL").join(bases.drop("covers"), ["file", "split"])
@@ -242,7 +256,28 @@ def verified(spark: SparkSession, path: str) -> DataFrame:
     placed = store(placed.drop("at", "next", "base", "span"), "warc-placed")
     entered = _entries(placed).withColumn("entered", F.lit(True))
     marked = placed.join(entered, ["file", "offset"], "left").fillna(False, ["entered"])
-    chain = store(marked.groupBy("file", "split").applyInPandas(_walk, marked.schema), "warc-records")
+    return store(marked.groupBy("file", "split").applyInPandas(_walk, marked.schema), "warc-records"), bases
+
+
+def damage(spark: SparkSession, path: str) -> DataFrame:
+    """The files under ``path`` with bytes that no chain reaches, or that end inside a record: file,
+    file_bytes, reached (where the chain ends) and n_records."""
+    return _unreached(*_chains(spark, path))
+
+
+def verified(spark: SparkSession, path: str, on_damage: str = "fail") -> DataFrame:
+    """The records of the archives under ``path``: file, offset, header fields, payload bytes and digest.
+
+    A chain that doesn't end where its file does is damage: 'fail' raises, 'keep'
+    gives the records up to there (``damage`` tells what is left over).
+    """
+    chain, bases = _chains(spark, path)
+    if on_damage == "fail":
+        lost = _unreached(chain, bases).agg(F.count(F.lit(1)).alias("n"), F.min("file").alias("file"), F.sum("file_bytes").alias("b"), F.sum("reached").alias("r")).first()
+        if lost["n"]:
+            raise DamagedArchive(f"{lost['n']} files ({lost['file']}, ...): chains end at {lost['r']} of {lost['b']} bytes")
+    elif on_damage != "keep":
+        raise ValueError(f"on_damage is fail or keep, not {on_damage}")
     cut = chain.where("NOT whole")
     if not cut.isEmpty():
         chain = _with_cut(spark, path, chain, cut, bases)
@@ -272,23 +307,33 @@ def _with_cut(spark: SparkSession, path: str, chain: DataFrame, cut: DataFrame,
     return chain.where("whole").unionByName(rest)
 
 
-def read_pages(spark: SparkSession, path: str) -> DataFrame:
+def read_pages(spark: SparkSession, path: str, on_damage: str = "fail") -> DataFrame:
     """page_id, payload_bytes, payload_digest, record_type, refers_to and intact of each record.
 
     A revisit has no payload of its own; its HTTP headers and its digest are
     those of the full one. ``intact``: a response's payload has the digest that
-    its header declares.
+    its header declares, and a revisit's size and digest are those found in a
+    response of the page that it names. Null for records of other kinds.
     """
+    page = "try_cast(regexp_extract({}, '^<urn:page:(-?[0-9]+)>$', 1) AS BIGINT)"
     own = F.col("kind") == "response"
-    declared = F.regexp_replace("declared", "^sha256:", "")
-    return verified(spark, path).select(
-        F.expr("try_cast(regexp_extract(record_id, '^<urn:page:(-?[0-9]+)>$', 1) AS BIGINT)").alias("page_id"),
+    rows = verified(spark, path, on_damage).select(
+        F.expr(page.format("record_id")).alias("page_id"),
         F.when(own, F.col("bytes")).otherwise(F.col("http_length")).alias("payload_bytes"),
-        F.when(own, F.col("digest")).otherwise(declared).alias("payload_digest"),
+        F.when(own, F.col("digest")).otherwise(F.regexp_replace("declared", "^sha256:", "")).alias("payload_digest"),
         F.col("kind").alias("record_type"),
-        F.expr("try_cast(regexp_extract(refers, '^<urn:page:(-?[0-9]+)>$', 1) AS BIGINT)").alias("refers_to"),
-        F.when(own, F.col("digest") == declared).otherwise(F.lit(True)).alias("intact"),
+        F.expr(page.format("refers")).alias("refers_to"),
+        (F.col("digest") == F.regexp_replace("declared", "^sha256:", "")).alias("as_declared"),
     )
+    claim = ["refers_to", "payload_bytes", "payload_digest"]
+    # what revisits say, once each: a page with a third of all revisits is one row
+    said = rows.where(F.col("record_type") == "revisit").select(*claim).distinct()
+    full = rows.where(F.col("record_type") == "response").select(F.col("page_id").alias("refers_to"), *claim[1:]).distinct()
+    true = store(said.join(full, claim).withColumn("true", F.lit(True)), "warc-claims")
+    true = F.broadcast(true) if true.count() <= BROADCAST_ROWS else true
+    own, again = F.col("record_type") == "response", F.col("record_type") == "revisit"
+    intact = F.when(own, F.coalesce("as_declared", F.lit(False))).when(again, F.coalesce("true", F.lit(False)))
+    return rows.join(true, claim, "left").select("page_id", *claim[1:], "record_type", "refers_to", intact.alias("intact"))
 
 
 def round_trip(pages: DataFrame) -> DataFrame:
