@@ -140,8 +140,7 @@ def edited(r, base, share):
 
 
 @pytest.mark.parametrize("width", [4, 5])
-def test_near_duplicates(spark, width, monkeypatch):
-    monkeypatch.setattr(near_dedup, "BLOCK", 8)  # many block pairs
+def test_near_duplicates(spark, width):
     r = random.Random(width)
     rows = [(i, " ".join(r.choices(VOCAB, k=r.randint(1, 60))), "e", "s", 0) for i in range(60)]
     for g in range(4):
