@@ -135,7 +135,9 @@ def _prefixes(members: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     and is counted, not listed.
     """
     rows = members.join(sets.toDF("id", "shingles"), "id")
-    rows = rows.select("id", "root", F.xxhash64("shingles").alias("text"), F.size("shingles").cast("bigint").alias("n"), F.explode("shingles").alias("shingle"))
+    rows = rows.select("id", "root", "shingles", F.xxhash64("shingles").alias("text"), F.size("shingles").cast("bigint").alias("n"))
+    # apart, or the text's hash would be made anew for each shingle
+    rows = rows.select("id", "root", "text", "n", F.explode("shingles").alias("shingle"))
     many = rows.groupBy("shingle").agg(F.count(F.lit(1)).alias("df")).where("df > 1")
     mine = Window.partitionBy("id", "text")  # a doc_id may have several texts
     by_rarity = mine.orderBy("df", "shingle")
