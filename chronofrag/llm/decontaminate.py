@@ -2,13 +2,22 @@
 
 A test item is found in a document that holds at least ``percent`` % of the
 item's distinct word shingles. Jaccard similarity says little where a short
-item lies in a long text, so the search is for containment, and it samples the
-small side only: an item's sketch is its ``n - need + 1`` least hash values,
-where ``need`` of its ``n`` shingles have to be found. A document that holds
-``need`` of them can't avoid all values of the sketch, so no case is missed.
-Items are partitioned by the power of two of their size: a partition fixes how
-large a document must be to hold one of its items, and each item's sketch grows
-with its size. Candidates are then verified on whole sets.
+item lies in a long text, so the search is for containment. A shingle's 64-bit
+hash is its place in the one permutation used.
+
+Items are partitioned by the power of two of their size. An item's sketch is its
+``n - need + 1`` least hash values, where ``need`` of its ``n`` shingles have to
+be found: a document that holds so many can't avoid all values of the sketch.
+So each partition has its own setting: the greatest value of its sketches, up to
+which documents have to be sketched for it, and the least number of windows with
+which a document can hold one of its items.
+
+Documents are partitioned by their number of windows: those that reach the
+floors of the same item partitions form one, and are sketched by their hash
+values up to the greatest limit of these (a MinHash sketch that grows with the
+text, as containment needs). Only sketches are exploded and matched; no case is
+missed, as item sketches lie below the limits whole. Candidates are then
+verified on whole sets.
 
 An item with fewer words than a shingle has is searched by windows of just its
 own length, so documents are cut into windows of every width that occurs.
@@ -24,10 +33,12 @@ an empty table gives an empty one.
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import each_window, free_name, store, words
+from .common import each_window, free_name, let, lower_ascii, store, windows, word_hashes, words
 
 WIDTH, PERCENT = 5, 80
 #: Values of 8 or 16 bytes that are sent to every executor at most.
@@ -53,12 +64,35 @@ def items_of(benchmark: DataFrame, width: int = WIDTH, percent: int = PERCENT) -
 
 
 def sketch_of(items: DataFrame) -> DataFrame:
-    """shingle, item_id, least (windows a document must have for any item of the partition)."""
-    mixed = F.array_sort(F.transform("shingles", lambda s: F.struct(F.xxhash64(s, F.lit(11)).alias("x"), s.alias("s"))))
-    least = F.slice(mixed, 1, F.col("n") - F.col("need") + 1)
-    rows = items.select("item_id", "size_class", "need", F.explode(least).alias("v"))
-    floor = items.groupBy("size_class").agg(F.min("need").alias("least"))
-    return rows.join(floor, "size_class").select(F.col("v.s").alias("shingle"), "item_id", "least")
+    """shingle, item_id, size_class, need: each item's least hash values."""
+    least = F.slice(F.array_sort("shingles"), 1, F.col("n") - F.col("need") + 1)
+    return items.select("item_id", "size_class", "need", F.explode(least).alias("shingle"))
+
+
+def settings(sketch: DataFrame) -> list[tuple[int, int]]:
+    """(windows, limit) of the document partitions, by rising number of windows: from so many on a document
+    is sketched up to ``limit``. One for each power of two of an item's size at most."""
+    rows = sketch.groupBy("size_class").agg(F.min("need").alias("floor"), F.max("shingle").alias("limit")).collect()
+    out: list[tuple[int, int]] = []
+    for r in sorted(rows, key=lambda r: (r["floor"], -r["limit"])):
+        if not out or r["limit"] > out[-1][1]:
+            out.append((r["floor"], r["limit"]))
+    return out
+
+
+def sketched(text: Column, widths: list[int], partitions: list[tuple[int, int]]) -> Column:
+    """A whole text's sketch: its distinct window hashes up to the limit of its partition."""
+
+    def cut(h: Column) -> Column:
+        n = F.size(h)
+        count = reduce(lambda a, b: a + b, [F.greatest(n - (k - 1), F.lit(0)) for k in widths])
+        limit = F.lit(-(2**63)).cast("bigint")  # too short for any item
+        for floor, value in partitions:
+            limit = F.when(count >= floor, F.lit(value).cast("bigint")).otherwise(limit)
+        every = F.concat(*[windows(h, n, k) for k in widths])
+        return let(limit, lambda top: F.array_distinct(F.filter(every, lambda x: x <= top)))
+
+    return let(word_hashes(words(lower_ascii(text))), cut)
 
 
 def found_items(docs: DataFrame, benchmark: DataFrame, width: int = WIDTH, percent: int = PERCENT) -> DataFrame:
@@ -66,16 +100,16 @@ def found_items(docs: DataFrame, benchmark: DataFrame, width: int = WIDTH, perce
     items = store(items_of(benchmark, width, percent), "items")
     widths = sorted(r["width"] for r in items.select("width").distinct().limit(width).collect()) or [width]
     sketch = store(sketch_of(items), "item-sketches")
+    partitions = settings(sketch)
     small = sketch.count() <= BROADCAST_ROWS
     sides = (lambda x: F.broadcast(x)) if small else (lambda x: x)
     bare = docs.select(F.coalesce("doc_id", F.lit(NO_ID)).alias("id"), "text").where("text IS NOT NULL")
     texts = bare.withColumn("th", F.xxhash64("text"))
-    held = each_window(F.col("text"), widths)
-    sets = texts.select("id", "th", held.alias("held")).withColumn("windows", F.size("held"))
     # outer, so that no filter on the array's size is moved to the scan; and no array is carried along
-    cut = sets.select("id", "th", "windows", F.explode_outer("held").alias("shingle"))
-    hit = cut.join(sides(sketch), "shingle").where("windows >= least").select("id", "th", "item_id").distinct()
+    cut = texts.select("id", "th", F.explode_outer(sketched(F.col("text"), widths, partitions)).alias("shingle"))
+    hit = cut.join(sides(sketch.select("shingle", "item_id")), "shingle").select("id", "th", "item_id").distinct()
     hits = store(hit.groupBy("id", "th").agg(F.collect_list("item_id").alias("item_ids")), "item-candidates")
+    held = each_window(F.col("text"), widths)
     both = texts.join(hits, ["id", "th"]).dropDuplicates(["id", "th"]).withColumn("held", held)
     both = both.select("id", "th", "held", F.explode_outer("item_ids").alias("item_id"))
     whole = items.agg(F.sum("n").alias("n")).first()["n"] or 0

@@ -208,6 +208,8 @@ def test_decontamination(spark, odd, none):
                     expected.add((d, i))
     got = {(x["doc_id"], x["item_id"]) for x in decontaminate.found_items(docs_of(spark, rows), bench).collect()}
     assert got == expected and len(expected) >= 15
+    parts = decontaminate.settings(spark.createDataFrame([(1, 4, 9), (1, 5, -7), (2, 4, 5), (3, 9, 12), (3, 16, 8), (0, 2, -5)], "size_class int, need int, shingle bigint"))
+    assert parts == [(2, -5), (4, 9), (9, 12)]
     left = decontaminate.drop_contaminated(docs_of(spark, rows), bench)
     assert left.count() == len(rows) - len({d for d, _ in expected})
     held = decontaminate.drop_contaminated(odd, spark.createDataFrame([(1, "b c d e f g")], "item_id bigint, text string"))
