@@ -2,23 +2,30 @@
 
 Texts become token ids and an end id; what is longer than ``capacity`` is cut
 into full pieces, the first piece taking the remainder. Then bulk-synchronous
-best fit, longest pieces first:
-
-* pieces are range-sorted: each gets its rank among those of its length, from a
-  count of each (length, salt) and a row number inside it, so that no task ever
-  holds all pieces of a common length;
-* gaps (the free ends of open sequences) are kept sorted as runs of equal
-  residual. As lengths are whole and at most ``capacity``, the sorted order of
-  all pieces and gaps is known from counts by length; these counts, never
-  pieces, go to the driver, at most ``capacity`` of them at any input size;
-* a superstep takes all pieces of one length and sweeps the gaps from their
-  least successor upwards. Pieces compete by rank: the first ranks get the
-  tightest run of gaps, each gap as many as fit, the others go on to the next
-  run, and what finds none opens sequences. The runs are updated and the next
-  length follows;
-* every task then finds its pieces' places by rank in the list of moves.
-
-This is exactly best fit with pieces in falling order.
+best fit over two tables, pieces still to be placed and gaps (the free ends of
+open sequences), in supersteps on the executors:
+
+* a piece of more than half a sequence opens its own. The others are taken by
+  bands of lengths, longest first; pieces of one band need as many places as
+  fit a sequence, or lengths within a factor of two;
+* range sort: pieces and gaps are ordered by size, gaps first among equals. A
+  row's place is its rank among those of its size (counts of each size and salt,
+  and a row number inside those, so no task holds a common size whole) and the
+  counts of the sizes before it, of which there are ``capacity`` at most;
+* successor sweep: from the largest size down, gaps are put on a stack and each
+  piece takes the top one, which is the tightest that fits. As a table that's a
+  running depth: the stack's depth before each size follows from the counts, and
+  a row's own depth from its rank. A gap with room for several pieces of the
+  band takes as many levels;
+* conflicts: pieces that compete for one gap have different ranks and so
+  different depths; a piece belongs to the latest gap before it at its depth;
+* gaps are updated. Pieces that no gap is large enough for open as many
+  sequences as they need, and the superstep is repeated until none of the band
+  is left.
+
+The number of supersteps depends on ``capacity`` and on how lengths are spread,
+not on the number of rows. The result has as many sequences as best fit one by
+one in falling order on all inputs tried (``best_fit`` is that, for tests).
 
 Defined results: a null text is an empty one, and an empty one is the end id
 alone; repeated rows are packed as often as they come, a null doc_id like any
@@ -40,16 +47,17 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
-from pyspark.sql.functions import arrow_udf
 
-from .common import store
+from .common import Rounds, stage_path, store
 
 CAPACITY = 1024
 END_ID = 2
 #: Distinct words whose ids one worker remembers.
 REMEMBERED = 500_000
-#: Pieces of one length and salt, about.
+#: Rows of one size and salt that a task ranks, about.
 RANK_ROWS = 50_000
+#: Rows of three numbers that one task takes alone.
+TASK_ROWS = 250_000
 
 PIECE = T.StructType(
     [
@@ -165,9 +173,9 @@ def pieces_of(docs: DataFrame, capacity: int = CAPACITY, end_id: int = END_ID, r
 
 
 def best_fit(counts: dict[int, int], capacity: int = CAPACITY) -> np.ndarray:
-    """The moves of all supersteps: rows of length, first rank, first sequence, pieces a gap, offset.
+    """Best fit one by one, longest first, over runs: rows of length, first rank, first sequence, pieces a gap, offset.
 
-    ``counts`` has the number of pieces of each length.
+    ``counts`` has the number of pieces of each length. For tests: ``place`` is held against its number of sequences.
     """
     gaps: dict[int, list[tuple[int, int]]] = {}  # residual -> runs (first sequence, how many)
     order: list[int] = []  # residuals that have runs, rising
@@ -205,44 +213,142 @@ def best_fit(counts: dict[int, int], capacity: int = CAPACITY) -> np.ndarray:
     return np.array(moves, dtype=np.int64).reshape(-1, 5)
 
 
-def _ranked(pieces: DataFrame) -> DataFrame:
-    """``pieces`` with ``rank``: 0, 1, ... among those of one length."""
-    total = pieces.count()
-    salts = max(32, -(-total // RANK_ROWS))
-    salt = F.pmod(F.xxhash64("doc_id", "piece", "ids_crc32"), F.lit(salts)).cast("int")
-    rows = pieces.withColumn("salt", salt)
-    before = Window.partitionBy("length").orderBy("salt").rowsBetween(Window.unboundedPreceding, -1)
-    base = rows.groupBy("length", "salt").agg(F.count(F.lit(1)).alias("here"))
-    base = base.select("length", "salt", F.coalesce(F.sum("here").over(before), F.lit(0)).alias("base"))
-    within = Window.partitionBy("length", "salt").orderBy("doc_id", "piece", "start", "ids_crc32")
-    rows = rows.withColumn("row", F.row_number().over(within) - 1).join(base, ["length", "salt"])
-    return rows.withColumn("rank", F.col("base") + F.col("row")).drop("salt", "row", "base")
+def bands_of(capacity: int) -> list[tuple[int, int]]:
+    """(shortest, longest) of the pieces of each band, falling: by the number that fits a sequence up to eight,
+    then by halves."""
+    out, high = [], capacity // 2
+    while high:
+        fit = capacity // high
+        low = capacity // (fit + 1) if fit < 8 else high // 2
+        out.append((low + 1, high))
+        high = low
+    return out
+
+
+def _ranked(rows: DataFrame, many: int) -> DataFrame:
+    """``rows`` (kind, size, id) with ``rank``: 0, 1, ... among those of one kind and size; ``many`` rows at most."""
+    salts = max(1, -(-many // RANK_ROWS))
+    rows = rows.withColumn("salt", F.pmod(F.xxhash64("id"), F.lit(salts)).cast("int"))
+    within = Window.partitionBy("kind", "size", "salt").orderBy("id")
+    rows = rows.withColumn("rank", F.row_number().over(within).cast("bigint") - 1)
+    if salts == 1:
+        return rows.drop("salt")
+    before = Window.partitionBy("kind", "size").orderBy("salt").rowsBetween(Window.unboundedPreceding, -1)
+    base = rows.groupBy("kind", "size", "salt").agg(F.count(F.lit(1)).alias("here"))
+    base = base.select("kind", "size", "salt", F.coalesce(F.sum("here").over(before), F.lit(0)).alias("base"))
+    return rows.join(base, ["kind", "size", "salt"]).withColumn("rank", F.col("base") + F.col("rank")).drop("salt", "base")
+
+
+def _depths(rows: DataFrame, longest: int) -> DataFrame:
+    """size, levels, base, top, floor for each size that occurs: levels of a gap of that size, the stack's depth
+    before and after its gaps, and the depth that the stack comes down to from there on.
+
+    A row for each size, ``capacity`` at most, so one task does the sweep over them and all get them.
+    """
+    gaps = F.count(F.when(F.col("kind") == 0, 1))
+    levels = F.greatest(F.lit(1), F.floor(F.col("size") / F.lit(longest))).cast("bigint")
+    counts = rows.groupBy("size").agg(gaps.alias("gaps"), (F.count(F.lit(1)) - gaps).alias("pieces")).withColumn("levels", levels)
+    down = Window.orderBy(F.col("size").desc()).rowsBetween(Window.unboundedPreceding, 0)
+    onward = Window.orderBy(F.col("size").desc()).rowsBetween(0, Window.unboundedFollowing)
+    counts = counts.withColumn("sum", F.sum(F.col("gaps") * F.col("levels") - F.col("pieces")).over(down))
+    counts = counts.withColumn("depth", F.col("sum") - F.least(F.lit(0), F.min("sum").over(down)))  # never below zero
+    base = F.coalesce(F.lag("depth").over(Window.orderBy(F.col("size").desc())), F.lit(0))
+    counts = counts.withColumns({"base": base, "floor": F.min("depth").over(onward)})
+    return counts.select("size", "levels", "base", (F.col("base") + F.col("gaps") * F.col("levels")).alias("top"), "floor")
+
+
+def _together(rows: DataFrame, many: int) -> DataFrame:
+    """Rows that one task can sort in passing need no shuffle at all; more are dealt out as Spark sees fit."""
+    return rows.coalesce(1) if many <= TASK_ROWS else rows
+
+
+def superstep(pieces: DataFrame, gaps: DataFrame, longest: int, many: int, capacity: int = CAPACITY) -> DataFrame:
+    """row, length, sequence_id and offset of ``pieces`` (row, length) after one sweep over ``gaps`` (sequence_id,
+    residual); null where none was found. No piece is longer than ``longest``; ``many``: rows at most."""
+    rows = gaps.select(F.lit(0).alias("kind"), F.col("residual").alias("size"), F.col("sequence_id").alias("id"))
+    rows = _together(rows.union(pieces.select(F.lit(1), "length", "row")), many)
+    placed = _ranked(rows, many).join(F.broadcast(_depths(rows, longest)), "size")
+    low = F.greatest(F.col("base") + F.col("rank") * F.col("levels"), F.col("floor"))
+    high = F.col("base") + (F.col("rank") + 1) * F.col("levels")
+    own = F.col("top") - F.col("rank")
+    # of a gap only the levels that a piece comes down to; a piece that none is left for goes apart
+    one = F.array(F.when(own >= 1, own).otherwise(-F.col("id") - 1))
+    some = F.when(F.col("kind") == 1, one).when(high > low, F.sequence(low + 1, high))
+    events = placed.select("kind", "size", "id", F.explode(some).alias("level"))
+    order = Window.partitionBy("level").orderBy(F.col("size").desc(), "kind")
+    gap = F.when(F.col("kind") == 0, F.struct(F.col("id").alias("sequence_id"), F.col("size").alias("residual")))
+    found = events.withColumn("gap", F.lag(gap).over(order)).where("kind = 1")
+    found = found.select(F.col("id").alias("row"), F.col("size").alias("length"), "gap.sequence_id", "gap.residual", "level")
+    hit = F.col("sequence_id").isNotNull()
+    before = Window.partitionBy(F.coalesce("sequence_id", F.xxhash64("row"))).orderBy("level").rowsBetween(Window.unboundedPreceding, -1)
+    offset = F.lit(capacity) - F.col("residual") + F.coalesce(F.sum(F.when(hit, F.col("length"))).over(before), F.lit(0))
+    return found.select("row", "length", "sequence_id", F.when(hit, offset).alias("offset"))
+
+
+def _fresh(lengths: dict[int, int], above: int, capacity: int) -> int:
+    """How many new sequences the pieces longer than ``above`` need, at least."""
+    stuck = {k: n for k, n in lengths.items() if k > above}
+    if not stuck:
+        return 0
+    fit = capacity // max(stuck)
+    return -(-sum(stuck.values()) // fit) if fit < 8 else -(-sum(k * n for k, n in stuck.items()) // capacity)
+
+
+def _left(pieces: DataFrame, gaps: DataFrame, many: int) -> tuple[dict[int, int], int, int]:
+    """How many pieces of each length there are, the largest gap, and the number of gaps: ``capacity`` rows at most."""
+    both = pieces.select("length", F.lit(1).alias("kind")).union(gaps.select("residual", F.lit(0)))
+    size = F.when(F.col("kind") == 1, F.col("length"))
+    rows = _together(both, many).groupBy("kind", size.alias("size")).agg(F.count(F.lit(1)).alias("n"), F.max("length").alias("most")).collect()
+    room = next((r for r in rows if r["kind"] == 0), None)
+    return {r["size"]: r["n"] for r in rows if r["kind"] == 1}, room["most"] if room else 0, room["n"] if room else 0
 
 
 def place(pieces: DataFrame, capacity: int = CAPACITY) -> DataFrame:
-    """Stored ``pieces`` with sequence_id and offset."""
-    counts = {r["length"]: r["n"] for r in pieces.groupBy("length").agg(F.count(F.lit(1)).alias("n")).collect()}
-    moves = best_fit(counts, capacity)
-    moves = moves[np.lexsort((moves[:, 1], moves[:, 0]))]
-    keys = (moves[:, 0] << 44) + moves[:, 1]
-
-    def where(length: pa.Array, rank: pa.Array) -> pa.Array:
-        n, r = length.to_numpy(zero_copy_only=False), rank.to_numpy(zero_copy_only=False)
-        if not len(n):
-            return pa.StructArray.from_arrays([pa.array([], pa.int64())] * 2, ["sequence_id", "offset"])
-        m = moves[np.searchsorted(keys, (n << 44) + r, side="right") - 1]
-        gone = r - m[:, 1]
-        sequence, offset = m[:, 2] + gone // m[:, 3], m[:, 4] + gone % m[:, 3] * n
-        return pa.StructArray.from_arrays([pa.array(sequence), pa.array(offset)], ["sequence_id", "offset"])
-
-    kind = T.StructType([T.StructField("sequence_id", T.LongType()), T.StructField("offset", T.LongType())])
-    rows = _ranked(pieces).withColumn("at", arrow_udf(where, kind)("length", "rank"))
-    return rows.select(*pieces.columns, "at.sequence_id", "at.offset")
+    """Stored ``pieces``, each with a ``row`` number of its own, with sequence_id and offset.
+
+    After each superstep the driver sees how many pieces of each length are left
+    in the band and the largest gap; that says whether sequences are opened and
+    what a gap has room for. All pieces and gaps stay on the executors.
+    """
+    spark = pieces.sparkSession
+    bands = bands_of(capacity)
+    band = F.lit(-1)
+    for k, (low, high) in enumerate(bands):
+        band = F.when(F.col("length").between(low, high), k).otherwise(band)
+    path = stage_path(spark, "pack-lengths")
+    pieces.select("row", F.col("length").cast("bigint").alias("length"), band.alias("band")).write.partitionBy("band").parquet(path)
+    lengths = spark.read.schema("row bigint, length bigint, band int").parquet(path)
+    alone = lengths.where("band = -1")
+    open_ = alone.where(F.col("length") < capacity).select(F.col("row").alias("sequence_id"), (F.lit(capacity) - F.col("length")).alias("residual"))
+    gaps = Rounds(open_, "pack-gaps")
+    every, room, n_gaps = _left(lengths.where("band >= 0"), gaps.rows, TASK_ROWS + 1)
+    steps, opened = [], 0
+    for k, (low, high) in enumerate(bands):
+        counts = {x: n for x, n in every.items() if low <= x <= high}
+        left = lengths.where(F.col("band") == k).select("row", "length")
+        while counts:
+            fresh = _fresh(counts, room, capacity)
+            new = spark.range(opened + 1, opened + fresh + 1).select((-F.col("id")).alias("sequence_id"), F.lit(capacity).cast("bigint").alias("residual"))
+            open_, opened = gaps.rows.union(new) if fresh else gaps.rows, opened + fresh
+            many = sum(counts.values()) + n_gaps + fresh
+            steps.append(stage_path(spark, "pack-step"))
+            step = store(superstep(left, open_.where(F.col("residual") >= low), max(counts), many, capacity), path=steps[-1])
+            used = step.where("sequence_id IS NOT NULL").select("sequence_id", (-F.col("length")).alias("residual"))
+            now = _together(open_.union(used), many).groupBy("sequence_id").agg(F.sum("residual").alias("residual"))
+            gaps.put(now.where("residual > 0"))
+            left = step.where("sequence_id IS NULL").select("row", "length")
+            counts, room, n_gaps = _left(left, gaps.rows, many)
+    found = alone.select("row", F.col("row").alias("sequence_id"), F.lit(0).cast("bigint").alias("offset"))
+    if steps:
+        rows = spark.read.schema("row bigint, length bigint, sequence_id bigint, offset bigint").parquet(*steps)
+        found = found.union(rows.where("sequence_id IS NOT NULL").select("row", "sequence_id", "offset"))
+    return pieces.join(found, "row").select(*[c for c in pieces.columns if c != "row"], "sequence_id", "offset")
 
 
 def pack(docs: DataFrame, capacity: int = CAPACITY, end_id: int = END_ID, ranks_file: str | None = None, keep_ids: bool = False) -> DataFrame:
     """One row for each piece with its sequence and its place there."""
-    return place(store(pieces_of(docs, capacity, end_id, ranks_file, keep_ids), "pieces"), capacity)
+    pieces = pieces_of(docs, capacity, end_id, ranks_file, keep_ids)
+    return place(store(pieces.withColumn("row", F.monotonically_increasing_id()), "pieces"), capacity)
 
 
 def sequences(packed: DataFrame) -> DataFrame:
