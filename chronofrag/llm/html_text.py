@@ -1,25 +1,38 @@
 """Visible text of web pages, laid out as a browser would stack it.
 
-A tree builder reads tags, with implied ends (a paragraph ends where a block
-begins, items, rows and cells where the next one does) and void elements. A
-renderer walks the tree without recursion: blocks are separated by the larger
-of their margins, inline text is collapsed, preformatted text kept, list items
-get bullets or numbers and are indented, and the cells of a table are laid out
-in aligned columns. Elements that are never shown, or hidden by attribute or
-inline style, are left out with all they hold. Of a drawing its texts are shown;
-form fields show their text and all their options.
+A scanner reads tags in one pass, a tree builder adds implied ends (a paragraph
+ends where a block begins, items, rows and cells where the next one does) and
+knows void elements; where an open element is, is kept by name, so no tag looks
+through all that are open. A renderer walks the tree without recursion: blocks
+are separated by the larger of their margins, inline text is collapsed,
+preformatted text kept, list items get bullets or numbers and are indented, and
+the cells of a table are laid out in aligned columns, over rows and columns that
+they span. Elements that are never shown, or hidden by attribute or inline
+style, are left out with all they hold (but for what is made visible again
+inside of an invisible one); of closed details the summary is shown. Of a
+drawing its texts are shown; form fields show their text and all their options.
+
+Layout is bounded, text is not: a page's tables are padded by at most ``PADDING``
+characters for each of the page and ``SMALL``, in page order; a table beyond that
+has its cells side by side, two blanks apart, or one below the other if one of
+them has several lines, and so has one inside of ``NESTED`` others. Lines are indented by at most ``INDENT`` columns. As in
+HTML's own rules columns spanned are at most 1000, rows 65534, and a list's first
+number that is no 32-bit integer counts as none.
 
 Defined results: a null or empty page has an empty text; broken markup never
 fails: unknown tags are inline, open elements end with the page, stray end tags
-are ignored; repeated rows give repeated rows; nesting of any depth is handled;
-further columns are not carried; an empty table gives an empty one.
+are ignored, a quote that never closes is part of its value; repeated rows give
+repeated rows; nesting of any depth is handled; further columns are not carried;
+an empty table gives an empty one.
 """
 
 from __future__ import annotations
 
+import bisect
 import html as entities
 import re
 from collections.abc import Iterator
+from itertools import accumulate
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -59,10 +72,19 @@ IMPLIED = {
     "optgroup": (_names("option optgroup"), _names("select datalist")),
 }
 P_BORDER = _names("table td th caption button object")
-TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<(?:!|\?)[^>]*(?:>|\Z)|<(/?)([A-Za-z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)(?:>|\Z)", re.S)
+PARAGRAPH = _names("p")
+RAW_END = {name: re.compile(rf"</{name}(?=[\s/>])[^>]*>", re.I) for name in RAW}
+#: Padding of tables: for each character of the page, and in all cases.
+PADDING, SMALL = 8, 4096
+INDENT = 64
+#: Tables inside each other that are laid out as such.
+NESTED = 8
+START = re.compile(r"<(?:!--|[!?]|(/?)([A-Za-z][^\s/>]*))")
+TAG_END = re.compile(r">|=\s*([\"'])")
 ATTRIBUTE = re.compile(r"""(=?[^\s=/>]+)(?:\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s>"'][^\s>]*)))?""")
+NUMBER = re.compile(r"[ \t\n\r\f]*([-+]?)([0-9]+)")
 MAY_HIDE = re.compile("hidden|style", re.I)
-STYLE = re.compile(r"(?:^|;)\s*(display|visibility)\s*:\s*([a-z-]+)\s*(!\s*important)?\s*(?=;|$)", re.I)
+STYLE = re.compile(r"(?:^|;)\s*+(display|visibility)\s*+:\s*+([a-z-]++)\s*+(!\s*+important)?\s*+(?=;|$)", re.I)
 CSS_COMMENT = re.compile(r"/\*.*?(?:\*/|\Z)", re.S)
 SPACE = re.compile(r"[ \t\n\r\f]+")
 
@@ -97,97 +119,166 @@ class Node:
         self.children: list[Node | str] = []
 
 
+class Open:
+    """The open elements, and where those of each name are."""
+
+    def __init__(self, root: Node) -> None:
+        self.stack = [root]
+        self.at: dict[str, list[int]] = {}
+        self.blocks: list[int] = []
+
+    def push(self, node: Node) -> None:
+        self.at.setdefault(node.name, []).append(len(self.stack))
+        if node.name in BLOCK:
+            self.blocks.append(len(self.stack))
+        self.stack.append(node)
+
+    def cut(self, k: int) -> None:
+        """Close the element at ``k`` and all that it holds."""
+        while len(self.stack) > k:
+            name = self.stack.pop().name
+            self.at[name].pop()
+            if name in BLOCK:
+                self.blocks.pop()
+
+    def last(self, names) -> int:
+        return max((self.at[n][-1] for n in names if self.at.get(n)), default=0)
+
+    def close(self, names: frozenset, border: frozenset) -> None:
+        """End all of ``names`` that are open above the last border."""
+        edge = self.last(border)
+        found = [places[k] for n in names if (places := self.at.get(n)) and (k := bisect.bisect_right(places, edge)) < len(places)]
+        if found:
+            self.cut(min(found))
+
+    def end(self, name: str) -> None:
+        """What an end tag closes: an inline one nothing beyond a block, and few anything beyond a cell or button."""
+        k = self.last([name])
+        if not k or name not in BLOCK and self.blocks and self.blocks[-1] > k:
+            return
+        if name in TABLE_ENDS or self.last(P_BORDER) <= k:
+            self.cut(k)
+
+
+TABLE_ENDS = _names("table tr tbody thead tfoot html body")
+
+
+def _tag_end(page: str, at: int, quotes: dict[str, int]) -> tuple[int, int]:
+    """Where a tag's attributes end, and the tag. ``quotes``: the last place of each, so that none is looked for in vain."""
+    while m := TAG_END.search(page, at):
+        if not m[1]:
+            return m.start(), m.end()
+        at = page.find(m[1], m.end()) + 1 if m.end() <= quotes[m[1]] else m.end()
+    return len(page), len(page)
+
+
 def tree(page: str) -> Node:
     """The page as a tree of elements and texts."""
     root = Node("#root", "")
-    open_ = [root]
+    open_ = Open(root)
+    quotes = {q: page.rfind(q) for q in "\"'"}
+    text: list[str] = []
 
-    def close(names: frozenset, border: frozenset) -> None:
-        for k in range(len(open_) - 1, 0, -1):
-            if open_[k].name in border:
-                return
-            if open_[k].name in names:
-                del open_[k:]
+    def flush() -> None:
+        if text:
+            open_.stack[-1].children.append(entities.unescape("".join(text)))
+            text.clear()
 
     at = 0
     while at < len(page):
-        tag = TOKEN.search(page, at)
+        tag = START.search(page, at)
         start = tag.start() if tag else len(page)
         if start > at:
-            open_[-1].children.append(entities.unescape(page[at:start]))
+            text.append(page[at:start])
         if not tag:
             break
-        at = tag.end()
-        ends, name, rest = tag.groups()
+        flush()
+        name = tag[2]
         if name is None:
+            close = "-->" if tag[0] == "<!--" else ">"
+            stop = page.find(close, tag.end())
+            at = stop + len(close) if stop >= 0 else len(page)
             continue
-        name = name.lower()
-        if ends:
-            if name == "p" and not any(x.name == "p" for x in open_):
-                open_[-1].children.append(Node("p", ""))
-            for k in range(len(open_) - 1, 0, -1):
-                if open_[k].name == name:
-                    del open_[k:]
-                    break
-                if name not in BLOCK and open_[k].name in BLOCK:
-                    break
-                if open_[k].name in P_BORDER and name not in ("table", "tr", "tbody", "thead", "tfoot", "html", "body"):
-                    break
+        stop, at = _tag_end(page, tag.end(), quotes)
+        name, rest = name.lower(), page[tag.end() : stop]
+        if tag[1]:
+            if name == "p" and not open_.at.get("p"):
+                open_.stack[-1].children.append(Node("p", ""))
+            open_.end(name)
             continue
         if name in CLOSES_P:
-            close(frozenset(["p"]), P_BORDER)
+            open_.close(PARAGRAPH, P_BORDER)
         if name in IMPLIED:
-            close(*IMPLIED[name])
+            open_.close(*IMPLIED[name])
         node = Node(name, rest)
-        open_[-1].children.append(node)
-        if name in RAW and not (rest.rstrip().endswith("/") and any(x.name == "svg" for x in open_)):
-            stop = re.compile(rf"</{name}\s*>", re.I).search(page, at)
-            text = page[at : stop.start() if stop else len(page)]
-            node.children.append(entities.unescape(text.removeprefix("\r").removeprefix("\n")) if name == "textarea" else text)
+        open_.stack[-1].children.append(node)
+        empty = rest[-1:] == "/"
+        if name in RAW and not (empty and open_.at.get("svg")):
+            stop = RAW_END[name].search(page, at)
+            inside = page[at : stop.start() if stop else len(page)]
+            node.children.append(entities.unescape(inside.removeprefix("\r").removeprefix("\n")) if name == "textarea" else inside)
             at = stop.end() if stop else len(page)
-        elif name not in VOID and not rest.rstrip().endswith("/"):
-            open_.append(node)
-        elif name not in VOID and name in BLOCK:  # a slash doesn't close these
-            open_.append(node)
+        elif name not in VOID and (not empty or name in BLOCK):  # a slash doesn't close blocks
+            open_.push(node)
+    flush()
     return root
 
 
 def seen(node: Node) -> bool:
+    """Whether an element has a box at all."""
     if node.name in UNSEEN:
         return False
     if node.name != "dialog" and not (node.attributes and MAY_HIDE.search(node.attributes)):
         return True
     attributes = _attributes(node.attributes)
     style = _style(attributes.get("style", ""))
-    if style.get("visibility") in ("hidden", "collapse") or attributes.get("hidden", "").lower() == "until-found":
+    if attributes.get("hidden", "").lower() == "until-found":
         return False
     if "display" in style:  # goes before what the browser's own sheet says
         return style["display"] != "none"
     return "hidden" not in attributes and (node.name != "dialog" or "open" in attributes)
 
 
+def visible(node: Node, inherited: bool) -> bool:
+    """Whether an element's own text is drawn; what it holds can be again."""
+    if "visibility" not in node.attributes.lower():
+        return inherited
+    value = _style(_attributes(node.attributes).get("style", "")).get("visibility", "inherit")
+    return value not in ("hidden", "collapse") if value in ("visible", "hidden", "collapse", "initial") else inherited
+
+
+def _children(node: Node) -> Iterator[Node | str]:
+    """What a closed ``details`` shows is its first summary; any other element, all it holds."""
+    if node.name != "details" or "open" in _attributes(node.attributes):
+        return iter(node.children)
+    return iter([x for x in node.children if isinstance(x, Node) and x.name == "summary"][:1])
+
+
 def events(root: Node) -> Iterator[tuple[str, Node | str]]:
     """Visible texts, and starts and ends of visible elements, in page order."""
-    # the last field: "svg" in a drawing, "text" in a text of one
-    stack: list[tuple[Node, Iterator, str]] = [(root, iter(root.children), "")]
+    # the third field: "svg" in a drawing, "text" in a text of one; the last: whether text is drawn
+    stack: list[tuple[Node, Iterator, str, bool]] = [(root, iter(root.children), "", True)]
     while stack:
-        node, rest, where = stack[-1]
+        node, rest, where, drawn = stack[-1]
         for child in rest:
             if isinstance(child, str):
-                if where != "svg":
+                if where != "svg" and drawn:
                     yield "text", child
             elif seen(child) and not (where and child.name in UNDRAWN):
                 inner = "svg" if child.name == "svg" else where
                 if where == "svg" and child.name in ("text", "foreignobject"):
                     yield "text", " "
                     inner = "text" if child.name == "text" else ""
-                yield "start", child
-                stack.append((child, iter(child.children), inner))
+                shown = visible(child, drawn)
+                if shown or child.name in BLOCK:
+                    yield "start", child
+                stack.append((child, _children(child), inner, shown))
                 break
         else:
             stack.pop()
             if stack:
-                yield "end", node
+                if drawn or node.name in BLOCK:
+                    yield "end", node
                 if where != "svg" and stack[-1][2] == "svg":
                     yield "text", " "
 
@@ -197,22 +288,35 @@ class Flow:
 
     def __init__(self) -> None:
         self.lines: list[str] = []
-        self.inline = ""
+        self.inline: list[str] = []
+        self.last = ""
         self.margin = 0
         self.indent = ""
         self.bullet = ""
 
     def write(self, text: str, exact: bool) -> None:
-        if exact:
-            self.inline += text
-        else:
+        if not exact:
             text = SPACE.sub(" ", text)
-            last = self.inline[-1:]
-            self.inline += text[1:] if text[:1] == " " and last in ("", " ", "\n") else text
+            if text[:1] == " " and self.last in ("", " ", "\n"):
+                text = text[1:]
+        if text:
+            self.inline.append(text)
+            self.last = text[-1]
+
+    def feed(self) -> None:
+        """A line feed, and no blanks before it."""
+        while self.inline:
+            text = self.inline.pop().rstrip(" ")
+            if text:
+                self.inline.append(text)
+                break
+        self.inline.append("\n")
+        self.last = "\n"
 
     def end_block(self) -> None:
-        text = self.inline.strip("\n").rstrip() if "\n" in self.inline else self.inline.strip(" ")
-        self.inline = ""
+        text = "".join(self.inline)
+        self.inline, self.last = [], ""
+        text = text.strip("\n").rstrip() if "\n" in text else text.strip(" ")
         if text:
             self.put([x.rstrip() for x in text.split("\n")])
 
@@ -222,34 +326,102 @@ class Flow:
         self.margin = 0
         for line in lines:
             self.lines.append((self.indent + self.bullet + line).rstrip())
-            self.indent, self.bullet = self.indent + " " * len(self.bullet), ""
+            self.indent, self.bullet = (self.indent + " " * len(self.bullet))[:INDENT], ""
 
     def space(self) -> None:
         self.end_block()
         self.margin = 1
 
 
+Cell = tuple[list[str], int, int]
+
+
 class Table:
+    """Rows of cells: lines, columns spanned, rows spanned (0: all that follow)."""
+
     def __init__(self) -> None:
-        self.rows: list[list[list[str]]] = []
+        self.rows: list[list[Cell]] = []
         self.before: list[str] = []
 
-    def lines(self) -> list[str]:
-        rows = [r for r in self.rows if any(any(c) for c in r)]
-        widths = [max((len(x) for r in rows if k < len(r) for x in r[k]), default=0) for k in range(max(map(len, rows), default=0))]
-        out = list(self.before)
-        for r in rows:
-            for i in range(max((len(c) for c in r), default=0)):
-                cells = [(c[i] if i < len(c) else "").ljust(w) for c, w in zip(r, widths, strict=False)]
-                out.append("  ".join(x for x, w in zip(cells, widths, strict=False) if w).rstrip())
-        return out
+    def lines(self, budget: list[int]) -> list[str]:
+        """The caption, and the rows in aligned columns as far as the page's budget of padding goes."""
+        rows = [[(c if any(c) else [], w, h) for c, w, h in r] for r in self.rows]
+        slots = sum(w * min(h or len(rows), len(rows) - i) for i, r in enumerate(rows) for _, w, h in r)
+        if slots <= budget[0]:
+            canvas, widths = _grid(rows)
+            found, padding = _aligned(canvas, widths, budget[0])
+            if found is not None:
+                budget[0] -= padding
+                return self.before + found
+        return self.before + [line for r in rows for line in _side_by_side([c for c, _, _ in r if c])]
+
+
+def _side_by_side(cells: list[list[str]]) -> list[str]:
+    if all(len(c) == 1 for c in cells):
+        return ["  ".join(c[0] for c in cells)] if cells else []
+    return [line for c in cells for line in c]
+
+
+def _grid(rows: list[list[Cell]]) -> tuple[list[list[tuple[int, str]]], list[int]]:
+    """Lines of (column, text), and the columns' widths. A cell begins where no cell from above reaches."""
+    taken: dict[int, set[int]] = {}
+    placed: list[tuple[int, int, list[str], int, int]] = []
+    for i, row in enumerate(rows):
+        column = 0
+        held = taken.pop(i, set())
+        for lines, wide, high in row:
+            while column in held:
+                column += 1
+            last = len(rows) if high == 0 else min(i + high, len(rows))
+            for below in range(i + 1, last):
+                taken.setdefault(below, set()).update(range(column, column + wide))
+            placed.append((i, column, lines, wide, last))
+            column += wide
+    widths = [0] * max((c + w for _, c, _, w, _ in placed), default=0)
+    heights = [0] * len(rows)
+    for i, c, lines, wide, last in placed:
+        if wide == 1:
+            widths[c] = max(widths[c], max(map(len, lines), default=0))
+        if last == i + 1:
+            heights[i] = max(heights[i], len(lines))
+    for i, c, lines, wide, last in placed:
+        if wide > 1 and lines:
+            used = [w for w in widths[c : c + wide] if w]
+            short = max(map(len, lines)) - sum(used) - 2 * (len(used) - 1) if used else max(map(len, lines))
+            widths[c + wide - 1 if used else c] += max(0, short)
+        if last > i + 1:  # what is too high for the rows it spans makes the last of them higher
+            heights[last - 1] += max(0, len(lines) - sum(heights[i:last]))
+    tops = [0, *accumulate(heights)]
+    canvas: list[list[tuple[int, str]]] = [[] for _ in range(tops[-1])]
+    for i, c, lines, _, _ in placed:
+        for k, line in enumerate(lines):
+            if line:
+                canvas[tops[i] + k].append((c, line))
+    return canvas, widths
+
+
+def _aligned(canvas: list[list[tuple[int, str]]], widths: list[int], most: int) -> tuple[list[str] | None, int]:
+    """Each text at its column's place, two blanks behind the widest of the one before; nothing beyond ``most`` blanks."""
+    starts = [0, *accumulate(w + 2 if w else 0 for w in widths)]
+    padding = sum(max((starts[c] for c, _ in line), default=0) for line in canvas)
+    if padding > most:
+        return None, 0
+    out = []
+    for line in canvas:
+        text = ""
+        for c, piece in sorted(line):
+            text = text.ljust(starts[c]) + piece
+        out.append(text.rstrip())
+    return out, padding
 
 
 def render(page: str) -> str:
     """The page's visible text with its block structure."""
     flows, tables = [Flow()], []
+    budget = [PADDING * len(page) + SMALL]
     lists: list[list] = []  # per open list: kind, number, the indent to go back to
-    kept = 0
+    quotes: list[str] = []  # indents to go back to
+    kept = flat = 0  # open elements that keep blanks; open tables that are no longer laid out
     for what, node in events(tree(page)):
         flow = flows[-1]
         if what == "text":
@@ -257,9 +429,15 @@ def render(page: str) -> str:
             continue
         name = node.name
         start = what == "start"
+        if name == "table" and start and (flat or len(tables) == NESTED):
+            flat += 1
+        if flat and name in ("table", "tr", "td", "th"):
+            flow.space() if name == "table" else flow.end_block()
+            flat -= name == "table" and not start
+            continue
         if name == "br":
             if start:
-                flow.inline = flow.inline.rstrip(" ") + "\n"
+                flow.feed()
             continue
         if name == "img" and start and (alt := _attribute(node.attributes, "alt")):
             flow.write(alt, False)
@@ -281,8 +459,7 @@ def render(page: str) -> str:
                 flows.pop()
                 if not tables[-1].rows:
                     tables[-1].rows.append([])
-                tables[-1].rows[-1].append(flow.lines or [""])
-                tables[-1].rows[-1] += [[""]] * (_span(node) - 1)
+                tables[-1].rows[-1].append((flow.lines, _span(node, "colspan", 1, 1000), _span(node, "rowspan", 0, 65534)))
             continue
         if name == "tr" and tables:
             flow.end_block()
@@ -301,26 +478,29 @@ def render(page: str) -> str:
                 flows.pop()
                 table = tables.pop()
                 table.before = flow.lines
-                if lines := table.lines():
+                if lines := table.lines(budget):
                     flows[-1].put(lines)
                 flows[-1].margin = 1
         elif name in LISTS:
             if start:
                 first = _attribute(node.attributes, "start") if name == "ol" else None
-                lists.append([name, int(first) if first and first.lstrip("-").isdigit() and len(first) < 10 else 1, flow.indent])
+                lists.append([name, _number(first), flow.indent])
             elif lists:
                 flow.indent, flow.bullet = lists.pop()[2], ""
         elif name in ("li", "dd"):
             own = lists[-1] if lists else ["ul", 1, flow.indent]
             if start:
-                base = own[2] if len(own[2]) < 64 else own[2][:64]
-                flow.indent = base
+                flow.indent = own[2]
                 flow.bullet = "  " if name == "dd" else f"{own[1]}. " if own[0] == "ol" else "- "
                 own[1] += 1
             else:
                 flow.indent, flow.bullet = own[2], ""
         elif name == "blockquote":
-            flow.indent = flow.indent + "  " if start else flow.indent[:-2]
+            if start:
+                quotes.append(flow.indent)
+                flow.indent = (flow.indent + "  ")[:INDENT]
+            elif quotes:
+                flow.indent = quotes.pop()
         elif name == "hr" and start:
             flow.margin = 1
     for flow in flows[::-1]:
@@ -329,9 +509,22 @@ def render(page: str) -> str:
     return "\n".join(out)
 
 
-def _span(node: Node) -> int:
-    wide = _attribute(node.attributes, "colspan") if "colspan" in node.attributes.lower() else None
-    return min(int(wide), 1000) if wide and wide.isdigit() and 0 < len(wide) < 6 and int(wide) else 1
+def _span(node: Node, name: str, least: int, most: int) -> int:
+    """How many columns or rows a cell spans; none or a bad number is one, one out of bounds the next within."""
+    value = _attribute(node.attributes, name) if name in node.attributes.lower() else None
+    found = NUMBER.match(value or "")
+    if not found or found[1] == "-":
+        return 1
+    digits = found[2].lstrip("0") or "0"
+    return min(most, max(least, int(digits))) if len(digits) < 6 else most
+
+
+def _number(value: str | None) -> int:
+    """A list's first number."""
+    found = NUMBER.match(value or "")
+    digits = found[2].lstrip("0") if found else ""
+    n = int(found[1] + (digits or "0")) if found and len(digits) <= 10 else None
+    return n if n is not None and -(2**31) <= n < 2**31 else 1
 
 
 def extract(pages: DataFrame) -> DataFrame:
