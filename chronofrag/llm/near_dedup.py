@@ -12,10 +12,12 @@ is banded, so thousands of copies cost one row. Candidates in a bucket are not
 expanded into pairs. First each member meets the bucket's smallest member (a
 linear number of pairs), links are confirmed on whole sets, and components are
 formed. Buckets whose members then lie in one component are finished. In the
-others members of different components still have to meet. They are joined on
-their rarest shingles, by an exact prefix filter: two sets that are similar
-enough share one of them, and sets that have only a common frame don't. What
-meets there is confirmed on whole sets.
+others members of different components still have to meet. An exact prefix filter
+tells who can have a link at all: two sets that are similar enough share one of
+their rarest shingles, and sets that have only a common frame don't. Buckets of
+those who can are cut into blocks; a task takes two blocks, compares signatures
+as arrays, and checks on whole sets what the signatures can't rule out; it emits
+links only, and skips pairs that it has linked already.
 
 Defined results: null or empty texts have an empty set, are linked with
 nothing and kept; with fewer words than a shingle the whole sequence is one;
@@ -27,6 +29,7 @@ other columns pass through; an empty table gives an empty one.
 from __future__ import annotations
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
@@ -38,6 +41,10 @@ from .components import components
 
 BANDS, ROWS = 30, 5
 WIDTH, PERCENT = 5, 80
+#: Members of a bucket that one side of a block task holds at most.
+BLOCK = 256
+#: Shingles that one side of a block task holds, about.
+BLOCK_SHINGLES = 2_000_000
 
 
 def _spread(x: np.ndarray) -> np.ndarray:
@@ -153,26 +160,95 @@ def _ceil(part: Column, whole: int) -> Column:
     return ((part + (whole - 1)) / whole).cast("bigint")
 
 
+def _may_link(members: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """Ids of the members that share a shingle, by which similar sets must meet, with a member of another component.
+
+    Each shingle's group is summed up by its least and greatest component, so no pair is made.
+    """
+    rows = store(_prefixes(members, sets, percent), "near-prefixes")
+    first = F.when(F.col("indexed"), F.col("root"))
+    group = rows.groupBy("shingle").agg(F.min("root").alias("lo"), F.max("root").alias("hi"), F.min(first).alias("lo_first"), F.max(first).alias("hi_first"))
+    group = group.where("lo_first IS NOT NULL AND lo <> hi")
+    other = lambda low, high: (F.col(low) != F.col("root")) | (F.col(high) != F.col("root"))
+    rows = rows.join(group, "shingle").where(other("lo_first", "hi_first") | (F.col("indexed") & other("lo", "hi")))
+    return rows.select("id").distinct()
+
+
+def _least_agreement(percent: int, coordinates: int = BANDS * ROWS) -> float:
+    """The share of equal coordinates below which two sets can't be a link: six standard deviations under the threshold."""
+    t = percent / 100
+    return t - 6 * (t * (1 - t) / coordinates) ** 0.5
+
+
+def _block_links(percent: int):
+    """For one pair of blocks of a bucket: links between members of different components."""
+    maybe = _least_agreement(percent)
+
+    def links(key, rows: pd.DataFrame) -> pd.DataFrame:
+        none = pd.DataFrame({"a": pd.Series(dtype="int64"), "b": pd.Series(dtype="int64")})
+        if len(rows) < 2:
+            return none
+        ids, side = rows["id"].to_numpy(), rows["block"].to_numpy()
+        sets = [np.sort(np.asarray(x)) for x in rows["shingles"]]
+        sig = np.stack([signature(x) for x in sets])
+        size = np.array([len(x) for x in sets])
+        group = rows["root"].to_numpy().copy()
+        same = key[1] == key[2]
+        found = []
+        for i in range(len(rows)):
+            if not same and side[i] != key[1]:
+                continue
+            others = np.arange(i + 1, len(rows)) if same else np.flatnonzero(side == key[2])
+            others = others[(group[others] != group[i])]
+            low, high = np.minimum(size[others], size[i]), np.maximum(size[others], size[i])
+            others = others[100 * low >= percent * high]
+            if len(others):
+                others = others[(sig[others] == sig[i]).mean(axis=1) >= maybe]
+            for j in others:
+                if group[i] == group[j]:
+                    continue
+                at = np.searchsorted(sets[j], sets[i])
+                at[at == size[j]] = 0
+                shared = int((sets[j][at] == sets[i]).sum())
+                if 100 * shared >= percent * (size[i] + size[j] - shared):
+                    found.append((ids[i], ids[j]))
+                    group[group == group[j]] = group[i]
+        return pd.DataFrame(found, columns=["a", "b"]) if found else none
+
+    return links
+
+
 def _rest(buckets: DataFrame, roots: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
-    """Links that the meetings with the hubs left open.
+    """Links that the meetings with the hubs left open, block by block.
 
-    Members of buckets that still span several components are joined with each
-    other on the shingles by which similar sets must meet. So texts that share a
-    frame and are not similar don't become candidates, however many they are,
-    and no set is copied but those of candidates.
+    Of the members of buckets that still span several components only those
+    that may have a link to another one go on: texts that share a frame and are
+    not similar don't, however many they are.
     """
-    at = buckets.join(roots.toDF("id", "r"), "id", "left").select("bucket", "id", F.coalesce("r", "id").alias("root"))
+    at = buckets.join(roots.toDF("id", "r"), "id", "left").select("bucket", "id", "n", F.coalesce("r", "id").alias("root"))
     open_ = at.groupBy("bucket").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo <> hi").select("bucket")
-    members = store(at.join(open_, "bucket").select("id", "root").distinct(), "near-open")
-    rows = store(_prefixes(members, sets, percent), "near-prefixes")
-    small = rows.where("indexed").select("shingle", *[F.col(c).alias(f"{c}_a") for c in ("id", "root", "n", "at")])
-    large = rows.select("shingle", *[F.col(c).alias(f"{c}_b") for c in ("id", "root", "n", "at")])
-    need = _ceil(percent * (F.col("n_a") + F.col("n_b")), 100 + percent)
-    left = F.least(F.col("n_a") - F.col("at_a"), F.col("n_b") - F.col("at_b"))
-    larger = (F.col("n_a") < F.col("n_b")) | ((F.col("n_a") == F.col("n_b")) & (F.col("id_a") < F.col("id_b")))
-    pairs = small.join(large, "shingle").where(larger & (F.col("root_a") != F.col("root_b")) & (left >= need))
-    pairs = pairs.select(F.col("id_a").alias("a"), F.col("id_b").alias("b")).distinct()
-    return _confirmed(pairs, sets, percent)
+    at = store(at.join(open_, "bucket"), "near-open")
+    at = at.join(_may_link(at.select("id", "root").distinct(), sets, percent), "id")
+    still = (
+        at.groupBy("bucket")
+        .agg(
+            F.min("root").alias("lo"),
+            F.max("root").alias("hi"),
+            F.count(F.lit(1)).alias("m"),
+            F.sum("n").alias("weight"),
+            F.sum(F.xxhash64("id").cast("decimal(38,0)")).alias("who"),
+        )
+        .where("lo <> hi")
+    )
+    # bands that gather the same members are looked at once
+    once = still.groupBy("m", "who").agg(F.min(F.struct("bucket", "weight")).alias("x")).select("x.*", "m")
+    blocks = F.greatest(F.ceil(F.col("m") / BLOCK), F.ceil(F.col("weight") / BLOCK_SHINGLES)).cast("int")
+    rows = at.join(once, "bucket").withColumn("blocks", blocks)
+    rows = rows.withColumn("block", F.pmod(F.xxhash64("id", F.lit(3)), F.col("blocks")).cast("int"))
+    rows = rows.select("bucket", "id", "root", "block", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("other"))
+    rows = rows.select("bucket", "id", "root", "block", F.least("block", "other").alias("lo"), F.greatest("block", "other").alias("hi"))
+    rows = rows.join(sets.toDF("id", "shingles"), "id")
+    return rows.groupBy("bucket", "lo", "hi").applyInPandas(_block_links(percent), "a bigint, b bigint")
 
 
 def links_and_classes(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT) -> tuple[DataFrame, DataFrame, DataFrame]:
