@@ -20,21 +20,19 @@ table gives an empty one.
 
 from __future__ import annotations
 
-from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
-import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql.functions import arrow_udf
-from pyspark.sql.types import DoubleType
 
 from .common import store
 from .quality_rules import measured
 
 #: How far a class covariance moves to the identity, and the least variance.
 SHRINK, RIDGE = 0.05, 1e-4
+#: How many statistics a text has.
+STATISTICS = 13
 FOLDS, HELD_OUT = 3, 1
 
 
@@ -74,21 +72,17 @@ def statistics(docs: DataFrame) -> DataFrame:
     return rows.select("doc_id", F.array(*[c.cast("double") for c in x]).alias("x"))
 
 
-def _sums(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Count, sums and products of each class over one task's rows."""
-    total: dict[int, np.ndarray] = {}
-    for batch in batches:
-        if not batch.num_rows:
-            continue
-        label = batch.column(0).to_numpy(zero_copy_only=False)
-        x = np.stack(batch.column(1).to_numpy(zero_copy_only=False))
-        for c in np.unique(label):
-            z = x[label == c]
-            part = np.concatenate([[len(z)], z.sum(0), (z.T @ z).ravel()])
-            total[int(c)] = total.get(int(c), 0) + part
-    for c, v in total.items():
-        k = np.arange(len(v))
-        yield pa.RecordBatch.from_arrays([pa.array(np.full(len(v), c)), pa.array(k), pa.array(v)], names=["label", "k", "v"])
+def _sums(rows: DataFrame, d: int) -> dict[int, np.ndarray]:
+    """Count, sums and products of each class's ``d`` statistics: two rows of a fixed width reach the driver."""
+    x = [F.col("x")[i] for i in range(d)]
+    one = [F.count(F.lit(1)).cast("double"), *map(F.sum, x), *[F.sum(x[i] * x[j]) for i in range(d) for j in range(i, d)]]
+    out = {}
+    for r in rows.groupBy("label").agg(*[c.alias(f"v{k}") for k, c in enumerate(one)]).collect():
+        v = np.array(r[1:], float)
+        products = np.zeros((d, d))
+        products[np.triu_indices(d)] = v[d + 1 :]
+        out[r["label"]] = np.concatenate([v[: d + 1], (products + np.triu(products, 1).T).ravel()])
+    return out
 
 
 @dataclass(frozen=True)
@@ -102,15 +96,17 @@ class Model:
     constants: list[float]
     prior: float
 
-    def scores(self, x: np.ndarray) -> np.ndarray:
+    def score(self) -> Column:
+        """Of the array ``x``: the factors are constants of one expression, so no row leaves the JVM."""
         if not self.factors:
-            return np.full(len(x), self.prior)
-        z = (x - self.shift) / self.scale
+            return F.lit(self.prior)
+        number = lambda v: f"({float(v)!r}D)"
         log = []
         for mean, factor, constant in zip(self.means, self.factors, self.constants, strict=True):
-            u = (z - mean) @ factor.T
-            log.append(constant - 0.5 * np.einsum("ij,ij->i", u, u))
-        return 1 / (1 + np.exp(np.clip(log[0] - log[1], -500, 500)))
+            slope, start = factor / self.scale, -factor @ (self.shift / self.scale + mean)
+            terms = [" + ".join([number(start[i]), *[f"{number(slope[i, j])} * x[{j}]" for j in range(i + 1)]]) for i in range(len(start))]
+            log.append(f"({number(constant)} - 0.5D * (" + " + ".join(f"power({t}, 2)" for t in terms) + "))")
+        return F.expr(f"1D / (1D + exp(greatest(least({log[0]} - {log[1]}, 500D), -500D)))")
 
 
 def fit(statistics_: DataFrame, labels: DataFrame, shrink: float = SHRINK) -> Model:
@@ -118,16 +114,11 @@ def fit(statistics_: DataFrame, labels: DataFrame, shrink: float = SHRINK) -> Mo
     known = labels.select("doc_id", F.col("quality").cast("int").alias("label")).where("doc_id IS NOT NULL AND label IN (0, 1)")
     known = known.where(~held_out(F.col("doc_id"))).distinct()
     rows = statistics_.join(known, "doc_id").select("label", "x")
-    parts = rows.mapInArrow(_sums, "label bigint, k bigint, v double")
-    found = parts.groupBy("label", "k").agg(F.sum("v").alias("v")).collect()  # two classes of a fixed number of sums
-    sums: dict[int, np.ndarray] = {}
-    for c in {r["label"] for r in found}:
-        mine = sorted((r["k"], r["v"]) for r in found if r["label"] == c)
-        sums[c] = np.array([v for _, v in mine])
+    d = STATISTICS
+    sums = _sums(rows, d)
     if len(sums) < 2:
         share = float(next(iter(sums))) if sums else 0.5
         return Model(np.zeros(0), np.ones(0), [], [], [], share)
-    d = int((np.sqrt(4 * len(sums[0]) - 3) - 1) / 2)
     n = np.array([sums[c][0] for c in (0, 1)])
     first = [sums[c][1 : d + 1] for c in (0, 1)]
     second = [sums[c][d + 1 :].reshape(d, d) for c in (0, 1)]
@@ -152,12 +143,7 @@ def classify(docs: DataFrame, labels: DataFrame, shrink: float = SHRINK) -> Data
     stats = store(statistics(docs), "quality-x")
     model = fit(stats, labels, shrink)
 
-    def score(x: pa.Array) -> pa.Array:
-        if not len(x):
-            return pa.array([], pa.float64())
-        return pa.array(model.scores(np.stack(x.to_numpy(zero_copy_only=False))))
-
-    rows = stats.withColumn("score", arrow_udf(score, DoubleType())("x"))
+    rows = stats.withColumn("score", model.score())
     return rows.select(
         "doc_id", held_out(F.col("doc_id")).alias("held_out"), "score", F.when(F.col("score") >= 0.5, 1).otherwise(0).alias("predicted")
     )
