@@ -38,6 +38,9 @@ def rows(df):
     return sorted(tuple(r) for r in df.collect())
 
 
-@pytest.mark.parametrize("name", ["auto_w05"])
-def test_all_lines_are_held_by_all_orders(spark, crowd, name):
-    assert rows(QUERIES[name](spark, crowd)) == [("1-URGENT", N * N, 50 * N * N)]
+def test_auto_w05(spark, crowd):
+    assert rows(QUERIES["auto_w05"](spark, crowd)) == [("1-URGENT", N * N, 50 * N * N)]
+
+
+def test_baseline_matrix_w14(spark, crowd):
+    assert rows(QUERIES["baseline_matrix_w14"](spark, crowd)) == [(N * N, 50 * N * N)]
