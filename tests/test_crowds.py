@@ -44,3 +44,7 @@ def test_auto_w05(spark, crowd):
 
 def test_baseline_matrix_w14(spark, crowd):
     assert rows(QUERIES["baseline_matrix_w14"](spark, crowd)) == [(N * N, 50 * N * N)]
+
+
+def test_join_intersection(spark, crowd):
+    assert rows(QUERIES["join_intersection"](spark, crowd)) == [(790, N * N, 50 * N * N, 840 * N * N)]
