@@ -48,3 +48,7 @@ def test_baseline_matrix_w14(spark, crowd):
 
 def test_join_intersection(spark, crowd):
     assert rows(QUERIES["join_intersection"](spark, crowd)) == [(790, N * N, 50 * N * N, 840 * N * N)]
+
+
+def test_layout_heterogeneous_ranged_anew_w05(spark, crowd):
+    assert rows(QUERIES["layout_heterogeneous_ranged_anew_w05"](spark, crowd)) == [("1-URGENT", N * N, 50 * N * N)]
