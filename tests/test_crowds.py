@@ -52,3 +52,8 @@ def test_join_intersection(spark, crowd):
 
 def test_layout_heterogeneous_ranged_anew_w05(spark, crowd):
     assert rows(QUERIES["layout_heterogeneous_ranged_anew_w05"](spark, crowd)) == [("1-URGENT", N * N, 50 * N * N)]
+
+
+def test_w11b_three_way_pattern(spark, crowd):
+    each = TYPED * TYPED, TYPED * TYPED * 86_400_000_000
+    assert rows(QUERIES["w11b_three_way_pattern"](spark, crowd)) == [(user, *each) for user in range(0, 3 * TYPED, 3)]
