@@ -57,3 +57,7 @@ def test_layout_heterogeneous_ranged_anew_w05(spark, crowd):
 def test_w11b_three_way_pattern(spark, crowd):
     each = TYPED * TYPED, TYPED * TYPED * 86_400_000_000
     assert rows(QUERIES["w11b_three_way_pattern"](spark, crowd)) == [(user, *each) for user in range(0, 3 * TYPED, 3)]
+
+
+def test_baseline_single_w01(spark, crowd):
+    assert rows(QUERIES["baseline_single_w01"](spark, crowd)) == [(supp, 1, 50) for supp in range(N)]
