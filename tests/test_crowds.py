@@ -61,3 +61,8 @@ def test_w11b_three_way_pattern(spark, crowd):
 
 def test_baseline_single_w01(spark, crowd):
     assert rows(QUERIES["baseline_single_w01"](spark, crowd)) == [(supp, 1, 50) for supp in range(N)]
+
+
+def test_grid_w11b(spark, crowd):
+    each = TYPED * TYPED, TYPED * TYPED * 86_400_000_000
+    assert rows(QUERIES["grid_w11b"](spark, crowd)) == [(user, *each) for user in range(0, 3 * TYPED, 3)]
