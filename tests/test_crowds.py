@@ -66,3 +66,7 @@ def test_baseline_single_w01(spark, crowd):
 def test_grid_w11b(spark, crowd):
     each = TYPED * TYPED, TYPED * TYPED * 86_400_000_000
     assert rows(QUERIES["grid_w11b"](spark, crowd)) == [(user, *each) for user in range(0, 3 * TYPED, 3)]
+
+
+def test_layout_levels_w14(spark, crowd):
+    assert rows(QUERIES["layout_levels_w14"](spark, crowd)) == [(N * N, 50 * N * N)]
