@@ -70,3 +70,7 @@ def test_grid_w11b(spark, crowd):
 
 def test_layout_levels_w14(spark, crowd):
     assert rows(QUERIES["layout_levels_w14"](spark, crowd)) == [(N * N, 50 * N * N)]
+
+
+def test_w14_inequality_count(spark, crowd):
+    assert rows(QUERIES["w14_inequality_count"](spark, crowd)) == [(N * N, 50 * N * N)]
