@@ -62,8 +62,8 @@ def test_grids_levels_and_one_task(spark):
         assert rows(matrix_totals(rels, clique("xy"), 3, 4, *keys)) == want
         assert rows(totals(baselines.matrix(rels, clique("xy"), 3, 4), rels, *keys)) == want
         assert rows(single_totals(rels, clique("xy", same), *keys)) == rows(totals(theta_join(rels, clique("xy", same)), rels, *keys))
-    rels = {"x": rel(spark, 3, shortest=1), "y": rel(spark, 4, shortest=1)}
-    assert rows(level_totals(rels, clique("xy"), [2, 7, NOW], "x.k")) == rows(totals(theta_join(rels, clique("xy")), rels, "x.k"))
+        for widths in ([2, 7, NOW], [3], [1, 4]):
+            assert rows(level_totals(rels, clique("xy"), widths, *keys)) == want
 
 
 def test_one_task_holds_the_sweep(spark):
